@@ -9,6 +9,8 @@ from .common import table
 from .decontaminate import find_passages
 from .neardup import near_duplicates
 from .sharding import shard_by_bytes
+from .sp_codec import encode_documents
+from .token_count import count_tokens
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -33,4 +35,18 @@ def op6_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), percent=85, words=5)
 
 
-QUERIES = {"op1_sharding": op1_sharding, "op4_decontamination": op4_decontamination, "op6_minhash_near_dedup": op6_minhash_near_dedup}
+def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return encode_documents(table(spark, sf_dir, "documents"), "piece_bpe_32k.model")
+
+
+def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return count_tokens(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", limit=512)
+
+
+QUERIES = {
+    "op1_sharding": op1_sharding,
+    "op4_decontamination": op4_decontamination,
+    "op6_minhash_near_dedup": op6_minhash_near_dedup,
+    "op8_sentencepiece": op8_sentencepiece,
+    "op9_token_counts": op9_token_counts,
+}

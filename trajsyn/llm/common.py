@@ -85,16 +85,16 @@ def crc_fold(doc_id: Column, mod: int) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % mod, F.lit(-1))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, label: str, fold_out: int, mod: int, most: int) -> DataFrame:
-    """(text, y) of labelled documents outside the held-out fold: one row per text, the `most` first in hash order.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, mod: int, fold: int, most: int) -> DataFrame:
+    """(text, y) of labelled documents outside the held-out fold: the ids of `most` labels, first in hash order.
 
-    The bound is the caller's documented parameter; only the fit sees these rows.
+    The bound is the caller's documented parameter; only a fit sees these rows.  The chosen ids are few and
+    are broadcast, so no text is shuffled.  Rows with a null id, text or label take no part.
     """
-    lab = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max(label).cast("int").alias("__y"))
-    docs = docs.select(F.col("doc_id"), F.col("text")).where(F.col("text").isNotNull() & (crc_fold(F.col("doc_id"), mod) != fold_out))
-    hashed = F.xxhash64(F.col("doc_id"))
-    rows = docs.join(lab, "doc_id").select(hashed.alias("h"), "text", F.col("__y").alias("y"))
-    return rows.orderBy("h").limit(most).select("text", "y")
+    lab = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & (crc_fold(F.col("doc_id"), mod) != fold))
+    lab = lab.select(F.col("doc_id").alias("__id"), F.col(label).cast("int").alias("y")).dropDuplicates(["__id"])
+    lab = lab.orderBy(F.xxhash64("__id"), "__id").limit(most)
+    return docs.select("doc_id", "text").where("text is not null").join(F.broadcast(lab), F.col("doc_id") == F.col("__id")).select("text", "y")
 
 
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:

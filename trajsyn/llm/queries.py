@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 from .common import table
 from .decontaminate import find_passages
+from .langid import identify_documents
 from .neardup import near_duplicates
+from .quality import score_documents as quality_scores
 from .sharding import shard_by_bytes
 from .sp_codec import encode_documents
 from .token_count import count_tokens
@@ -35,6 +37,10 @@ def op6_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), percent=85, words=5)
 
 
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.3)
+
+
 def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), "piece_bpe_32k.model")
 
@@ -43,10 +49,16 @@ def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_tokens(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", limit=512)
 
 
+def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify_documents(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_sharding": op1_sharding,
     "op4_decontamination": op4_decontamination,
     "op6_minhash_near_dedup": op6_minhash_near_dedup,
+    "op7_quality": op7_quality,
     "op8_sentencepiece": op8_sentencepiece,
     "op9_token_counts": op9_token_counts,
+    "op10_language_id": op10_language_id,
 }

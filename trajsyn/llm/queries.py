@@ -13,6 +13,7 @@ from .quality import score_documents as quality_scores
 from .sharding import shard_by_bytes
 from .sp_codec import encode_documents
 from .token_count import count_tokens
+from .toxicity import score_documents as toxicity_scores
 
 
 def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -20,6 +21,10 @@ def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.5)
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     found = find_passages(docs, table(spark, sf_dir, "benchmark"), into="f", width=10)
@@ -55,6 +60,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_sharding": op1_sharding,
+    "op3_toxicity": op3_toxicity,
     "op4_decontamination": op4_decontamination,
     "op6_minhash_near_dedup": op6_minhash_near_dedup,
     "op7_quality": op7_quality,

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import staged, unstage
+from .common import ship, staged, unstage
 from .text_kernels import ALNUM, Words, slices
 
 FOUND = "n_words long, n_hit long, items array<string>, starts array<int>, ends array<int>"
@@ -97,6 +97,7 @@ def find_passages(docs: DataFrame, benchmark: DataFrame, text: str = "text", int
     left out.  An item of fewer than `width` words is one window; items without words, null ids and null
     texts have none.  Null and empty documents have no words.
     """
+    ship(docs.sparkSession)
     sc = docs.sparkSession.sparkContext
     blocks = item_blocks(benchmark, width, block_bytes)
     if len(blocks) == 1:

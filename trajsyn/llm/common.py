@@ -122,4 +122,5 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         last = (state["n"], state["h"])
     else:
         raise RuntimeError("components did not settle")
-    return cur.groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")
+    whole = cur.select("u", "v").union(cur.select(F.col("v").alias("u"), "v"))
+    return whole.groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")

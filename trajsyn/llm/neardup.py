@@ -2,17 +2,15 @@
 
 from __future__ import annotations
 
-import math
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql import Window as W
 from pyspark.sql.functions import pandas_udf
 
-from .common import components, staged, unstage
+from .common import components, ship, staged, unstage
 from .text_kernels import WHITE, Words, mix, slices
 
 _rng = np.random.default_rng(77)
@@ -85,106 +83,107 @@ def _setter(words: int):
     return run
 
 
-@pandas_udf(T.LongType())
-def _common(a: pd.Series, b: pd.Series) -> pd.Series:
-    """Size of the intersection of two sets of 64-bit values kept as sorted bytes."""
-    return pd.Series([len(np.intersect1d(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), assume_unique=True)) for x, y in zip(a, b)], dtype="int64")
-
-
-@pandas_udf(T.IntegerType())
-def _agree(a: pd.Series, b: pd.Series) -> pd.Series:
-    """In how many places two signatures agree."""
-    if not len(a):
-        return pd.Series([], dtype="int32")
-    x, y = (np.frombuffer(b"".join(s), np.uint32).reshape(len(s), -1) for s in (a, b))
-    return pd.Series((x == y).sum(axis=1).astype("int32"))
-
-
 def min_depth(similarity: float, trees: int, depth: int, miss: float) -> int:
     """Longest shared prefix to ask for, so that a pair at `similarity` is missed with probability <= `miss`."""
     fits = [k for k in range(1, depth + 1) if (1 - similarity**k) ** trees <= miss]
     return max(fits, default=1)
 
 
-def agreement_floor(similarity: float, hashes: int, sigmas: float = 5.0) -> int:
-    """Agreeing places that a linked pair has but for a chance of about 3e-7."""
-    return math.floor(hashes * (similarity - sigmas * math.sqrt(similarity * (1 - similarity) / hashes)))
-
-
-def _verified(pairs: DataFrame, sigs: DataFrame, texts: DataFrame, percent: int, words: int, floor: int) -> DataFrame:
-    """(a, b, linked) for distinct candidate pairs whose signatures allow a link; linked is decided on full sets."""
-    near = (
-        pairs.join(sigs.select(F.col("id").alias("a"), F.col("sig").alias("sa"), F.col("n").alias("na")), "a")
-        .join(sigs.select(F.col("id").alias("b"), F.col("sig").alias("sb"), F.col("n").alias("nb")), "b")
-        .where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
-        .where(_agree("sa", "sb") >= floor)
-        .select("a", "b")
-    )
-    near = staged(near, "near-pairs")
-    ids = near.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = staged(texts.join(ids, "id", "left_semi").select("id", _setter(words)(F.col("text")).alias("set")), "near-sets")
-    both = near.join(sets.select(F.col("id").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("set").alias("y")), "b")
-    both = both.select("a", "b", _common("x", "y").alias("i"), ((F.octet_length("x") + F.octet_length("y")) / 8).cast("long").alias("n"))
-    out = staged(both.select("a", "b", (100 * F.col("i") >= percent * (F.col("n") - F.col("i"))).alias("linked")), "near-judged")
-    unstage(near, sets)
+def intersections(sets: list[np.ndarray], rare: int = 8) -> np.ndarray:
+    """Sizes of all pairwise intersections: values held by few sets are counted pair by pair, the others by a matrix product."""
+    m = len(sets)
+    owner = np.repeat(np.arange(m), [len(s) for s in sets])
+    values = np.concatenate(sets) if m else np.zeros(0, np.uint64)
+    by = np.argsort(values, kind="stable")
+    values, owner = values[by], owner[by]
+    first = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1]])) if len(values) else np.zeros(0, int)
+    count = np.diff(first, append=len(values))
+    out = np.zeros(m * m, np.int64)
+    for c in range(2, rare + 1):
+        at = first[count == c]
+        for i in range(c):
+            for j in range(i + 1, c):
+                out += np.bincount(owner[at + i] * m + owner[at + j], minlength=m * m)
+    out = out.reshape(m, m)
+    out += out.T
+    often = np.flatnonzero(count > rare)
+    step = 4096
+    for k in range(0, len(often), step):
+        part = often[k : k + step]
+        x = np.zeros((m, len(part)), np.float32)
+        n = count[part]
+        at = np.repeat(first[part] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
+        x[owner[at], np.repeat(np.arange(len(part)), n)] = 1
+        out += (x @ x.T).astype(np.int64)
     return out
 
 
-_PAIR = "a long, b long"
+def spanning(linked: np.ndarray) -> list[tuple[int, int]]:
+    """Edges (root, node) that connect the same nodes as a symmetric boolean matrix does."""
+    left = linked.any(axis=1)
+    out = []
+    while left.any():
+        root = int(left.argmax())
+        reach = np.zeros(len(left), bool)
+        reach[root] = True
+        edge = reach
+        while edge.any():
+            edge = linked[edge].any(axis=0) & ~reach
+            reach = reach | edge
+        out += [(root, int(i)) for i in np.flatnonzero(reach) if i != root]
+        left &= ~reach
+    return out
 
 
-def _cross_pairs(floor: int, percent: int):
-    """Pairs of one block pair of one region that lie in different components and whose signatures allow a link."""
+def _block_links(percent: int):
+    """Spanning edges of the links between two blocks of one family (or inside one block), from full sets."""
 
-    def run(key: tuple, left: pd.DataFrame) -> pd.DataFrame:
-        i, j = key[2], key[3]
-        x, y = left[left.block == i], left[left.block == j]
-        if not len(x) or not len(y):
-            return pd.DataFrame({"a": [], "b": []}).astype("int64")
-        sx, sy = (np.frombuffer(b"".join(s.sig), np.uint32).reshape(len(s), -1) for s in (x, y))
-        cx, cy, ix, iy, nx, ny = (s.to_numpy() for s in (x.comp, y.comp, x.id, y.id, x.n, y.n))
-        a, b = [], []
-        for k in range(len(x)):
-            other = np.flatnonzero((cy != cx[k]) & (100 * np.minimum(nx[k], ny) >= percent * np.maximum(nx[k], ny)) & ((iy > ix[k]) if i == j else True))
-            ok = other[(sy[other] == sx[k]).sum(axis=1) >= floor]
-            a += [ix[k]] * len(ok)
-            b += iy[ok].tolist()
-        return pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b)}).astype("int64")
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        i, j = key[1], key[2]
+        sets = [np.frombuffer(s, np.uint64) for s in rows.set]
+        ids, block = rows.id.to_numpy(), rows.block.to_numpy()
+        n = np.array([len(s) for s in sets], np.int64)
+        both = intersections(sets)
+        linked = (100 * both >= percent * (n[:, None] + n[None, :] - both)) & (both > 0)
+        np.fill_diagonal(linked, False)
+        if i != j:
+            linked &= block[:, None] != block[None, :]
+        edges = spanning(linked)
+        return pd.DataFrame({"a": [ids[x] for x, _ in edges], "b": [ids[y] for _, y in edges]}).astype("int64")
 
     return run
 
 
-def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 16, depth: int = 6, miss: float = 2e-5, block: int = 512) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 16, depth: int = 6, miss: float = 2e-5, block_bytes: int = 8 << 20) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of docs(doc_id, text).
 
     Two documents link if 100 * intersection >= `percent` * union of their sets of `words`-word shingles;
     a component is what links reach, named by its least doc_id, and that row is kept.  An id names one text.
 
     1. Equal sets become one node (a digest of the set), so copies are never paired.
-    2. Each of `trees` orders sorts the nodes by `depth` MinHash values of its own.  In a region (nodes that
-       share the tree's first k values, k set so that a linked pair shares a region in some tree but for
-       a chance of `miss`) every node is paired with its sorted neighbour, which is the one with the
-       longest common prefix: depth adapts to how crowded the region is.
-    3. Pairs are confirmed on the full sets; confirmed links make components.
-    4. Regions that still hold several components give all their pairs across components, in blocks of
-       `block` nodes; signatures that rule a link out are dropped, the rest is confirmed.  Pairs inside
-       one component need no test, so no region is cut short and nothing is capped.
+    2. Each of `trees` orders sorts the nodes by `depth` MinHash values of its own.  A node's candidate is
+       its sorted neighbour, which has the longest common prefix with it, if they share at least the
+       tree's first k values; k is set so that a linked pair is missed in all trees with probability
+       `miss` at most.  Crowded regions so compare at greater depth by themselves.
+    3. Candidates make families (components of neighbours: whoever shares a region with whom).  Inside a
+       family all sets meet, in blocks of about `block_bytes`, whose exact intersections come from one
+       sparse and one dense count; a block pair returns spanning edges of its links, not the pairs.
+    4. The components of these links are the classes.  Nothing is capped or sampled.
 
     Texts that are null, empty or without words link with nothing and are kept.  Rows with a null id form
     no node; they carry the component of an equal set, or null, and are kept.  Repeated rows share the component.
     """
+    ship(docs.sparkSession)
     hashes = trees * depth
-    floor = agreement_floor(percent / 100, hashes)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
     signed = base.select("doc_id", _signer(words, hashes)(F.col("text")).alias("s"))
     rows = staged(signed.select("doc_id", F.col("s.n").alias("n"), F.col("s.digest").alias("digest"), F.col("s.sig").alias("sig")), "near-sigs")
     real = rows.where("digest is not null and doc_id is not null")
-    nodes = staged(real.groupBy("digest").agg(F.min("doc_id").alias("id")), "near-nodes")
-    sigs = staged(real.join(nodes.select("id"), F.col("doc_id") == F.col("id"), "left_semi").select(F.col("doc_id").alias("id"), "n", "sig").dropDuplicates(["id"]), "near-node-sigs")
-    texts = base.where("doc_id is not null").select(F.col("doc_id").alias("id"), "text")
+    nodes = staged(real.groupBy("digest").agg(F.min("doc_id").alias("id"), F.max("n").alias("n")), "near-nodes")
+    sigs = real.join(nodes.select("id"), F.col("doc_id") == F.col("id"), "left_semi").select(F.col("doc_id").alias("id"), "sig")
 
     k = min_depth(percent / 100, trees, depth, miss)
-    trees_of = F.transform(
+    places_of = F.transform(
         F.sequence(F.lit(0), F.lit(trees - 1)),
         lambda t: F.struct(
             t.alias("tree"),
@@ -192,31 +191,22 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
             F.substring("sig", t * (4 * depth) + 4 * k + 1, F.lit(4 * (depth - k))).alias("rest"),
         ),
     )
-    places = sigs.select("id", F.explode(trees_of).alias("p")).select("id", "p.tree", "p.region", "p.rest")
-    by_region = W.partitionBy("tree", "region").orderBy("rest", "id")
-    placed = staged(
-        places.withColumns({"near": F.lag("id").over(by_region), "next": F.lead("id").over(by_region)}).where("near is not null or next is not null").select("id", "tree", "region", "near"),
-        "near-places",
-    )
-    pairs = placed.where("near is not null").select(F.least("id", "near").alias("a"), F.greatest("id", "near").alias("b")).distinct()
-    judged = _verified(pairs, sigs, texts, percent, words, floor)
-    links = judged.where("linked").select("a", "b")
-    comp = staged(components(links), "near-comp")
-
-    member = placed.select("id", "tree", "region").join(comp, placed.id == comp.node, "left").select("id", "tree", "region", F.coalesce("component", "id").alias("comp"))
-    open_regions = member.groupBy("tree", "region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi and m > 2")
-    n_blocks = F.ceil(F.col("m") / block).cast("int")
-    cross = (
-        member.join(open_regions, ["tree", "region"])
-        .withColumn("block", F.pmod(F.xxhash64("id"), n_blocks).cast("int"))
-        .join(sigs, "id")
-        .withColumn("other", F.explode(F.sequence(F.lit(0), n_blocks - 1)))
-        .select("tree", "region", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "id", "comp", "n", "sig", "block")
+    places = sigs.select("id", F.explode(places_of).alias("p")).select("id", "p.tree", "p.region", "p.rest")
+    sorted_order = W.partitionBy("tree", "region").orderBy("rest", "id")
+    near = places.withColumn("near", F.lag("id").over(sorted_order)).where("near is not null")
+    family = components(near.select(F.col("id").alias("a"), F.col("near").alias("b")))
+    family = staged(family.select(F.col("node").alias("id"), F.col("component").alias("family")), "near-families")
+
+    sizes = family.join(nodes, "id").groupBy("family").agg(F.ceil(F.sum("n") * 8 / block_bytes).cast("int").alias("blocks"))
+    member = family.join(sizes, "family").select("id", "family", "blocks")
+    sets = base.join(member, base.doc_id == member.id).select("id", "family", "blocks", _setter(words)(F.col("text")).alias("set"))
+    met = (
+        sets.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        .select("family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "id", "block", "set")
     )
-    more = cross.groupBy("tree", "region", "i", "j").applyInPandas(_cross_pairs(floor, percent), _PAIR).distinct()
-    more = more.join(judged.select("a", "b"), ["a", "b"], "left_anti")
-    late = _verified(more, sigs, texts, percent, words, floor)
-    final = staged(components(links.union(late.where("linked").select("a", "b"))), "near-final")
+    links = staged(met.groupBy("family", "i", "j").applyInPandas(_block_links(percent), "a long, b long"), "near-links")
+    final = staged(components(links), "near-final")
 
     salt = 16
     named = nodes.join(final, nodes.id == final.node, "left").select("digest", F.coalesce("component", "id").alias("component_id"))
@@ -224,7 +214,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
     out = rows.select("doc_id", "n", "digest").withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salt)).cast("int"))
     out = out.join(named, ["digest", "salt"], "left")
     comp_id = F.coalesce("component_id", "doc_id")
-    unstage(judged, late, placed, comp, sigs)
+    unstage(links, family)
     return out.select("doc_id", F.col("n").alias("n_shingles"), comp_id.alias("component_id"), F.coalesce(F.col("doc_id") == comp_id, F.lit(True)).alias("kept"))
 
 

@@ -128,15 +128,16 @@ def crossed_cells(traj: DataFrame, v: int) -> DataFrame:
     w = W.partitionBy(*TRIP).orderBy("pos")
     df = traj.select(*TRIP, "pos", "x", "y", F.lead("x").over(w).alias("x2"), F.lead("y").over(w).alias("y2"))
     df = df.withColumns({"x2": F.coalesce("x2", "x"), "y2": F.coalesce("y2", "y")})
-    cuts = []
-    for a, b in (("x", "x2"), ("y", "y2")):
+
+    def cuts(a: str, b: str) -> Column:
         lo, hi = F.least(cell(a, v), cell(b, v)), F.greatest(cell(a, v), cell(b, v))
         lines = F.when(hi > lo, F.sequence(lo + 1, hi)).otherwise(F.array().cast("array<bigint>"))
-        cuts.append(F.transform(lines, lambda g, a=a, b=b: (g * v - F.col(a)).cast("double") / (F.col(b) - F.col(a)).cast("double")))
-    t = F.array_sort(F.array_distinct(F.concat(F.array(F.lit(0.0), F.lit(1.0)), *cuts)))
+        return F.transform(lines, lambda g: (g * v - F.col(a)).cast("double") / (F.col(b) - F.col(a)).cast("double"))
+
+    t = F.array_sort(F.array_distinct(F.concat(F.array(F.lit(0.0), F.lit(1.0)), cuts("x", "x2"), cuts("y", "y2"))))
     df = df.withColumn("t", t)
     n = F.size("t")
-    mids = F.transform(F.sequence(F.lit(1), n - 1), lambda i: (F.element_at("t", i) + F.element_at("t", i + 1)) / 2)
+    mids = F.transform(F.sequence(F.lit(1), n - 1), lambda i: (F.get("t", i - 1) + F.get("t", i)) / 2)
     at = F.transform(mids, lambda m: F.struct(m.alias("m"), F.floor((F.col("x") + m * (F.col("x2") - F.col("x"))) / v).alias("cx"), F.floor((F.col("y") + m * (F.col("y2") - F.col("y"))) / v).alias("cy")))
     rows = df.select(*TRIP, "pos", F.explode(at).alias("c")).select(*TRIP, "pos", "c.m", "c.cx", "c.cy")
     o = W.partitionBy(*TRIP).orderBy("pos", "m")

@@ -55,7 +55,7 @@ def noisy_forest(
     Level by level: children of survivors get noise with their level's budget; a node goes on if its noisy count
     reaches its threshold.  rule: 'adaptive' (by grid, level and kind, see theta_rows), 'fixed' (`theta`, 0 if not
     given), 'ngram' (each node splits what is left of the budget over its estimated height; threshold: one false child
-    is expected at most), 'none'.  A node that ends above its level k is counted anew with the unused budget, if
+    is expected at most; a node that has spent the rest of its budget ends), 'none'.  A node that ends above its level k is counted anew with the unused budget, if
     that is larger (renoise; 'combine': the mean of both weighted by their variances).
     cut(df, level): how to cut the lineage between levels; the survivors' table is small against the input.
     """
@@ -90,11 +90,13 @@ def noisy_forest(
         else:
             df = df.withColumn("theta", F.lit(float("-inf")))
         go = ~leaf & ((F.col("noisy") >= F.col("theta")) | F.lit(level == 0 and not prune_root))
+        left = (F.col("left") if level else F.lit(float(eps))) - F.col("eps")
+        if rule == "ngram":
+            go = go & (left > 1e-12)
         df = df.withColumn("kept", go)
         if rule == "ngram":
-            left = (F.col("left") if level else F.lit(float(eps))) - F.col("eps")
             height = F.greatest(F.lit(1), F.least(F.lit(k - level), F.ceil(F.ln(F.greatest(F.col("noisy") / F.col("theta"), F.lit(1.000001))) / math.log(fan))))
-            df = df.withColumn("left", left).withColumn("next", left / height)
+            df = df.withColumn("left", left).withColumn("next", F.col("left") / height)
         elif renoise and level < k:
             unused = sum(budget[level + 1 :])
             if unused > budget[level]:

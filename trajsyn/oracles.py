@@ -209,7 +209,6 @@ def noisy(rule: str, k: int = 2, eps: float = 8.0, keep=(3, 4, 5), renoise: str
             th = {"fixed": "0.0", "none": "CAST('-inf' AS DOUBLE)", "ngram": f"ln({fan} / 2.0) / eps"}[rule]
         go = "kept0" if level else "TRUE"
         height = f"greatest(1, least({k - level}, ceil(ln(greatest(noisy / theta, 1.000001)) / ln({fan}))))" if ngram else "1"
-        again = f"sum_below - 0"
         re = ""
         if renoise and level and level < k:
             un = f"(SELECT sum(eps) FROM bu WHERE level > {level})"
@@ -218,13 +217,12 @@ def noisy(rule: str, k: int = 2, eps: float = 8.0, keep=(3, 4, 5), renoise: str
                 e1, e2 = f"pow({own}, 2)", f"pow({un}, 2)"
                 a = f"((noisy * {e1} + {a} * {e2}) / ({e1} + {e2}))"
             re = f"CASE WHEN NOT kept AND {un} > {own} THEN {a} ELSE noisy END"
-        del again
         out.append(f"c{level} AS ({src})")
         out.append(f"e{level} AS (SELECT *, {own} AS eps FROM c{level})")
         out.append(f"n{level} AS (SELECT *, cnt + {laplace('1 / eps', '3-count', NODE_KEY)} AS noisy FROM e{level})")
         out.append(f"t{level} AS (SELECT *, {th} AS theta FROM n{level} b)")
         out.append(f"k{level} AS (SELECT *, coalesce(noisy >= theta, FALSE) AS kept0 FROM t{level})")
-        leaf = "FALSE" if level == k else f"(tail < 0 AND {go})"
+        leaf = "FALSE" if level == k else f"(tail < 0 AND {go}{' AND left_ - eps > 1e-12' if ngram else ''})"
         out.append(f"h{level} AS (SELECT *, {leaf} AS kept, left_ - eps AS left2, (left_ - eps) / {height} AS next FROM k{level})")
         out.append(f"lv{level} AS (SELECT * EXCLUDE (noisy), {re or 'noisy'} AS noisy FROM h{level})")
     out.append("al AS (" + " UNION ALL ".join(f"SELECT {KEYS}, cnt, noisy, kept FROM lv{i}" for i in range(k + 1)) + ")")

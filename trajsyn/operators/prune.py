@@ -60,6 +60,8 @@ def noisy_forest(
     cut(df, level): how to cut the lineage between levels; the survivors' table is small against the input.
     """
     spark = counts.sparkSession
+    if cut is not None:
+        counts = cut(counts.select(*KEY, value), -1)
     budget = level_budget(eps, k, "uniform" if rule == "ngram" else "geometric")
     truth = counts.where(F.col("rs").isin(*keep)).select(*KEY, F.col(value).alias("cnt"))
     limits = None

@@ -225,7 +225,7 @@ def noisy(rule: str, k: int = 2, eps: float = 8.0, keep=(3, 4, 5), renoise: str
         leaf = "FALSE" if level == k else f"(tail < 0 AND {go}{' AND left_ - eps > 1e-12' if ngram else ''})"
         out.append(f"h{level} AS (SELECT *, {leaf} AS kept, left_ - eps AS left2, (left_ - eps) / {height} AS next FROM k{level})")
         out.append(f"lv{level} AS (SELECT * EXCLUDE (noisy), {re or 'noisy'} AS noisy FROM h{level})")
-    out.append("al AS (" + " UNION ALL ".join(f"SELECT {KEYS}, cnt, noisy, kept FROM lv{i}" for i in range(k + 1)) + ")")
+    out.append("al AS (" + " UNION ALL ".join(f"SELECT {KEYS}, cnt, noisy, kept, theta FROM lv{i}" for i in range(k + 1)) + ")")
     return ",\n".join(out)
 
 
@@ -357,6 +357,11 @@ p AS (SELECT vec_id, CAST(embedding[1] AS DOUBLE) AS x, CAST(embedding[2] AS DOU
 SELECT vec_id, arg_min(anchor, {'d': (x - ax) * (x - ax) + (y - ay) * (y - ay), 'a': anchor}) AS anchor FROM p, a GROUP BY vec_id""",
     "q_parent_child": with_(EVT, "c1 AS (SELECT DISTINCT x // 2000 AS cx, y // 2000 AS cy FROM traj)", final=" UNION ALL ".join(f"SELECT {m} AS rs, cx // {1 << (m - 1)} AS px, cy // {1 << (m - 1)} AS py, count(*) AS used, CAST({4 ** (m - 1)} AS BIGINT) AS children FROM c1 GROUP BY 1, 2, 3" for m in range(2, M + 1))),
     "q_moves": with_(EVT, STEPS, final=f"SELECT coalesce({MOVE(8000)}, 0) AS move, count(*) AS n FROM sx GROUP BY 1"),
+    "q_children": with_(EVT, "c4 AS (SELECT DISTINCT x // 16000 AS cx, y // 16000 AS cy FROM traj)", final="SELECT cx, cy, cx * 4 + i AS x, cy * 4 + j AS y FROM c4, range(0, 4) r(i), range(0, 4) q(j)"),
+    "q_latlon": """SELECT uid, CAST(floor((lon - 116.1) * 111194.92664455873 * cos(radians((39.6 + 40.2) / 2)) / 1.0) AS BIGINT) AS x, CAST(floor((lat - 39.6) * 111194.92664455873 / 1.0) AS BIGINT) AS y
+FROM (SELECT c_custkey AS uid, 39.5::DOUBLE + (c_custkey % 100) / 100.0::DOUBLE AS lat, 116.0::DOUBLE + c_nationkey / 20.0::DOUBLE AS lon FROM customer) WHERE lat BETWEEN 39.6 AND 40.2 AND lon BETWEEN 116.1 AND 116.9""",
+    "q_sql_functions": with_(EVT, STEPS, final=f"SELECT move, count(*) AS n, round({laplace('1.5', '9', 'CAST(move AS VARCHAR)')}, 6) AS noise FROM (SELECT {MOVE(8000)} AS move FROM sx) WHERE move IS NOT NULL GROUP BY move"),
+    "q_prune_precision": with_(*N2, noisy("adaptive"), final="SELECT level, count(*) AS pruned, round(avg(CASE WHEN cnt < theta THEN 1.0 ELSE 0.0 END), 6) AS justified FROM al WHERE NOT kept AND tail < 0 AND level > 0 AND theta IS NOT NULL GROUP BY level"),
     "q_finest_grid": with_(EVT, STEPS, final=f"SELECT coalesce({_finest(SIDES['events'])}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),
     "q_finest_grid_orders": with_(orders(), STEPS, final=f"SELECT coalesce({_finest(SIDES['orders'])}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),
     "q_finest_grid_euclid": with_(EVT, STEPS, final=f"SELECT coalesce({_finest(SIDES['events'], None, 'euclid')}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),

@@ -6,11 +6,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .functions import grid, privacy
+from .functions import grid, privacy, sqlfuncs
 from .operators import baseline, consistency, forest, mapping, markov, metrics, prune, resample, sampler, select
 from .plans import workloads as wl
 from .plans.synthesise import cutter
 from .sources import fixtures as fx
+from .sources import tables
 
 EV, OR = wl.EVENTS, wl.ORDERS
 KEEP, K, EPS = (3, 4, 5), 3, 8.0
@@ -319,6 +320,33 @@ def frontier(s: SparkSession, d: str) -> DataFrame:
     return sampler.sample_frontier(cut(f, 0), EV, 200, 6, value="weight", cut=cut)
 
 
+def sql_functions(s: SparkSession, d: str) -> DataFrame:
+    """Moves on grid 3 and noise by the registered SQL functions."""
+    sqlfuncs.register(s)
+    fx.traj_events(s, d).createOrReplaceTempView("trajsyn_points")
+    return s.sql("""SELECT move, n, round(noise, 6) AS noise FROM (SELECT move, n, keyed_laplace(1.5D, '9', CAST(move AS STRING)) AS noise FROM (SELECT move, count(*) AS n FROM (
+        SELECT move_code(grid_cell(px, 8000), grid_cell(py, 8000), grid_cell(x, 8000), grid_cell(y, 8000)) AS move
+        FROM (SELECT x, y, lag(x) OVER w AS px, lag(y) OVER w AS py FROM trajsyn_points WINDOW w AS (PARTITION BY uid, tid ORDER BY pos)) WHERE px IS NOT NULL)
+        WHERE move IS NOT NULL GROUP BY move))""")
+
+
+def children(s: SparkSession, d: str) -> DataFrame:
+    """Cells of grid 2 inside the used cells of grid 4."""
+    t = fx.traj_events(s, d).select(grid.cell("x", EV.side(4)).alias("cx"), grid.cell("y", EV.side(4)).alias("cy")).distinct()
+    return t.select("cx", "cy", F.explode(grid.children("cx", "cy", 4, 2)).alias("c")).select("cx", "cy", F.col("c.cx").alias("x"), F.col("c.cy").alias("y"))
+
+
+def latlon(s: SparkSession, d: str) -> DataFrame:
+    """Places made from customer keys, filtered by a box and projected to the plane, in metres."""
+    c = tables.read_table(s, d, "customer", ["c_custkey", "c_nationkey"])
+    c = c.select(F.col("c_custkey").alias("uid"), (39.5 + (F.col("c_custkey") % 100) / 100.0).alias("lat"), (116.0 + F.col("c_nationkey") / 20.0).alias("lon"))
+    return tables.project_latlon(c, 39.6, 116.1, 40.2, 116.9, 1.0).select("uid", "x", "y")
+
+
+def prune_precision(s: SparkSession, d: str) -> DataFrame:
+    return _r(prune.prune_precision(_noisy(s, d, "adaptive")[0]), "justified")
+
+
 def flagship(s: SparkSession, d: str) -> DataFrame:
     """The weighted forest of the short trips, the engine's central table."""
     return counts("per_individual")(s, d)
@@ -336,6 +364,9 @@ QUERIES = {
     "q_nearest_anchor": nearest_anchor,
     "q_parent_child": parent_child,
     "q_moves": moves,
+    "q_children": children,
+    "q_latlon": latlon,
+    "q_sql_functions": sql_functions,
     "q_finest_grid": finest("chebyshev", False),
     "q_finest_grid_orders": finest("chebyshev", True),
     "q_finest_grid_euclid": finest("euclid", False),
@@ -385,6 +416,7 @@ QUERIES = {
     "q_renoised_combined": pruned("adaptive", "combine"),
     "q_false_nodes": false_nodes,
     "q_tree_error": tree_error,
+    "q_prune_precision": prune_precision,
     "q_probabilities": probabilities,
     "q_direction_step": direction_step,
     "q_diameter": diameter,

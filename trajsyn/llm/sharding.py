@@ -41,8 +41,8 @@ def shard_by_bytes(docs: DataFrame, shards: int = 40, overhead: int = 16, per_sh
 
     A row weighs its UTF-8 bytes (null: 0) + `overhead`.  The key is a hash of the text, so equal texts
     are adjacent.  Splitters are quantiles of a size-weighted sample (`draws` per range are expected,
-    `per_shard` ranges a shard); ranges over twice their share are subdivided, from their own rows, up to
-    `rounds` times.  Exact running bytes inside each range then give each row its place in the whole
+    `per_shard` ranges a shard); ranges over twice their share of bytes or four times that of rows are
+    subdivided, from their own rows, up to `rounds` times.  Exact running bytes inside each range then give each row its place in the whole
     order, and the place its shard.  Equal texts of at most `keep_group` of a shard stay in one shard;
     larger groups are split.  What reaches the driver is bounded by the number of ranges.
 
@@ -59,7 +59,8 @@ def shard_by_bytes(docs: DataFrame, shards: int = 40, overhead: int = 16, per_sh
         ),
         "shard-rows",
     )
-    total = rows.agg(F.sum("size")).first()[0] or 0
+    whole = rows.agg(F.sum("size"), F.count(F.lit(1))).first()
+    total, n_rows = whole[0] or 0, whole[1]
     n_ranges = shards * per_shard
     rate = draws * n_ranges / max(total, 1)
     unit = (F.xxhash64("doc_id", "key", F.lit("draw")).bitwiseAND((1 << 52) - 1)) / F.lit(float(1 << 52))
@@ -67,14 +68,14 @@ def shard_by_bytes(docs: DataFrame, shards: int = 40, overhead: int = 16, per_sh
     cuts = [i / n_ranges for i in range(1, n_ranges)]
     found = sample.agg(F.percentile_approx("key", F.lit(cuts), F.lit(200 * n_ranges))).first()[0]
     bounds = sorted(found or [])
-    limit = 2.0 * total / n_ranges
+    limit, crowd = 2.0 * total / n_ranges, 4.0 * n_rows / n_ranges
     for _ in range(rounds):
         stats = _with_range(rows, bounds).groupBy("range").agg(F.sum("size").alias("b"), F.min("key").alias("lo"), F.max("key").alias("hi"), F.count(F.lit(1)).alias("n"))
-        over = stats.where((F.col("b") > limit) & (F.col("n") > 1)).collect()
+        over = stats.where(((F.col("b") > limit) | (F.col("n") > crowd)) & (F.col("n") > 1)).collect()
         if not over:
             break
         more = []
-        one = {r["range"]: int(r["b"] // (limit / 2)) for r in over if r["lo"] == r["hi"]}
+        one = {r["range"]: int(max(r["b"] // (limit / 2), r["n"] // (crowd / 2))) for r in over if r["lo"] == r["hi"]}
         for r in over:
             if r["range"] in one and bounds.count(r["lo"]) < 2:
                 more += [r["lo"]] * (one[r["range"]] + 1)

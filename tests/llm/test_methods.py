@@ -99,11 +99,11 @@ def test_subsequence_kernel_by_enumeration():
 
 def test_toxicity_finds_gapped_spellings():
     rng = random.Random(0)
-    plain = ["river", "house", "green", "walking", "people", "morning", "rather", "forward", "minor", "stupor"]
-    clean = [" ".join(rng.choice(plain) + str(rng.randint(0, 99)) for _ in range(30)) for _ in range(150)]
-    bad = [c + " " + rng.choice(["idiot", "moron"]) for c in clean[:60]]
-    m = toxicity.fit(clean[60:] + bad, [0] * 90 + [1] * 60)
-    s = m.score(m.margins(["you idiot", "i.d.i.o.t here", "m-o-r-o-n", "river house", None, ""]))
+    syllables = ["ri", "ver", "gre", "ous", "ing", "mor", "rath", "for", "ward", "ne", "ta", "lo"]
+    clean = [" ".join("".join(rng.choice(syllables) for _ in range(rng.randint(2, 5))) for _ in range(40)) for _ in range(300)]
+    bad = [c + " " + rng.choice(["idiot", "moron"]) for c in clean[:100]]
+    m = toxicity.fit(clean[100:] + bad, [0] * 200 + [1] * 100)
+    s = m.score(m.margins(["you idiot", "i.d.i.o.t here", "m-o-r-o-n", "riverous greing", None, ""]))
     assert (s[:3] >= 0.5).all() and (s[3:] < 0.5).all()
 
 

@@ -3,32 +3,54 @@
 from __future__ import annotations
 
 import atexit
-import os
+import ctypes
 import tempfile
 import uuid
-import zipfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import ship as _ship
+
+ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 _STAGED: list[tuple[SparkSession, str]] = []
 
 
 def ship(spark: SparkSession | None = None) -> None:
-    """Send this package to the executors' Python workers, once for each context."""
-    sc = (spark or SparkSession.active()).sparkContext
-    if getattr(sc, "_trajsyn_shipped", False):
-        return
-    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    path = os.path.join(tempfile.mkdtemp(prefix="trajsyn-code-"), "trajsyn_code.zip")
-    with zipfile.ZipFile(path, "w") as z:
-        for folder, _, names in os.walk(top):
-            for x in names:
-                if x.endswith(".py"):
-                    full = os.path.join(folder, x)
-                    z.write(full, os.path.join("trajsyn", os.path.relpath(full, top)))
-    sc.addPyFile(path)
-    sc._trajsyn_shipped = True
+    """Send this package to the executors' Python workers, and keep Arrow batches of whole texts small.
+
+    A batch of Spark's default 10,000 rows of text is tens of MB in each of the JVM, Arrow and Python.
+    """
+    spark = spark or SparkSession.active()
+    if spark.conf.get(ARROW_ROWS, "10000") == "10000":
+        spark.conf.set(ARROW_ROWS, "1000")
+    _ship(spark)
+
+
+_worker: dict = {"now": None, "drop": {}}
+
+
+def on_change(name: str, drop) -> None:
+    """In a Python worker: how to give up what operator `name` keeps between batches."""
+    _worker["drop"][name] = drop
+
+
+def only(name: str) -> None:
+    """Say which operator runs: a reused worker then gives up what the operators before it have kept."""
+    if _worker["now"] != name:
+        for other, drop in _worker["drop"].items():
+            if other != name:
+                drop()
+        _worker["now"] = name
+        trim()
+
+
+def trim() -> None:
+    """Hand freed memory back to the machine, where the C library can."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import ship, staged, unstage
+from .common import only, ship, staged, trim, unstage
 from .text_kernels import ALNUM, Words, slices
 
 FOUND = "n_words long, n_hit long, items array<string>, starts array<int>, ends array<int>"
@@ -113,7 +113,10 @@ def find_passages(docs: DataFrame, benchmark: DataFrame, text: str = "text", int
 def _scanner(held):
     @pandas_udf(FOUND)
     def run(texts: pd.Series) -> pd.DataFrame:
-        return scan(texts, held.value)
+        only("decontaminate")
+        out = scan(texts, held.value)
+        trim()
+        return out
 
     return run
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 from pyspark.sql.functions import pandas_udf
 
-from .common import components, ship, staged, unstage
+from .common import components, only, ship, staged, trim, unstage
 from .text_kernels import WHITE, Words, mix, slices
 
 _rng = np.random.default_rng(77)
@@ -57,6 +57,7 @@ def _signer(words: int, hashes: int):
     def run(texts: pd.Series) -> pd.DataFrame:
         import hashlib
 
+        only("neardup")
         n, digest, sig = [], [], []
         for _, docs in slices(texts):
             h, first = shingle_sets(docs, words)
@@ -66,6 +67,7 @@ def _signer(words: int, hashes: int):
                 n.append(size)
                 digest.append(hashlib.blake2b(h[first[d] : first[d + 1]].tobytes(), digest_size=16).digest() if size else None)
                 sig.append(s[d].tobytes() if size else None)
+        trim()
         return pd.DataFrame({"n": n, "digest": digest, "sig": sig})
 
     return run
@@ -139,6 +141,7 @@ def _block_links(percent: int):
     """Spanning edges of the links between two blocks of one family (or inside one block), from full sets."""
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        only("neardup")
         i, j = key[1], key[2]
         sets = [np.frombuffer(s, np.uint64) for s in rows.set]
         ids, block = rows.id.to_numpy(), rows.block.to_numpy()

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import ship
+from .common import only, ship, trim
 
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ["O"] + [f"{p}-{k}" for k in KINDS for p in "BI"]
@@ -365,6 +365,7 @@ def finder(field: ChainField):
 
     @pandas_udf("n_email long, n_ip long, n_card long, n_phone long, base string, spans string")
     def run(texts: pd.Series) -> pd.DataFrame:
+        only("pii")
         rows = []
         for base, every in find_spans(list(texts), held.value):
             n = Counter(k for _, _, k in base)
@@ -381,6 +382,8 @@ def redactor(field: ChainField):
 
     @pandas_udf("string")
     def run(texts: pd.Series) -> pd.Series:
+        only("pii")
+        trim()
         return pd.Series([redacted(t, every) if isinstance(t, str) else None for t, (_, every) in zip(texts, find_spans(list(texts), held.value))], dtype=object)
 
     return run

@@ -13,11 +13,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import ship
+from .common import on_change, only, ship, trim
 
 SPACE = "▁"
 _NONE = np.int32(2**31 - 1)
-CACHE = 150_000
+CACHE = 100_000
 
 
 class PieceCodec:
@@ -77,7 +77,7 @@ class PieceCodec:
         self.rank[list(rank)] = list(rank.values())
         self.unsafe = unsafe
         self.cut = re.compile(f"\n|{SPACE}*[^{SPACE}\n]+|{SPACE}+")
-        self.cache: dict[str, tuple[str, int, str, tuple[int, ...]]] = {}
+        self.cache: dict[str, tuple[str, int, str]] = {}
         self.code = np.full(0x110000, self.size - 1, np.int32)
         for c, i in self.symbol.items():
             if len(c) == 1:
@@ -152,7 +152,7 @@ class PieceCodec:
             ids = syms[a:b]
             if max(ids) >= n:
                 ids = self._bytes_for(w, ids)
-            cache[w] = (" ".join(map(str, ids)), len(ids), self._text(ids), tuple(ids))
+            cache[w] = (" ".join(map(str, ids)), len(ids), self._text(ids))
 
     def _bytes_for(self, word: str, ids: list[int]) -> list[int]:
         """Symbols without a piece become the bytes of their character."""
@@ -170,14 +170,14 @@ class PieceCodec:
     def pretokens(self, text: str) -> list[str]:
         return self.cut.findall(SPACE + text.replace(" ", SPACE)) if text else []
 
-    def encoded(self, texts: Iterable[str | None]) -> Iterable[list[tuple[str, int, str, tuple[int, ...]]]]:
-        """For each text its pre-tokens' (ids as text, number, decoded text, ids); new ones of a batch are merged together."""
+    def encoded(self, texts: Iterable[str | None]) -> Iterable[list[tuple[str, int, str]]]:
+        """For each text its pre-tokens' (ids as text, number, decoded text); new ones of a batch are merged together."""
         batch: list[list[str]] = []
         size = 0
         for t in texts:
             batch.append(self.pretokens(t) if isinstance(t, str) else [])
             size += len(batch[-1])
-            if size > 200_000:
+            if size > 100_000:
                 yield from self._flush(batch)
                 batch, size = [], 0
         yield from self._flush(batch)
@@ -200,6 +200,7 @@ class PieceCodec:
 
 
 _codecs: dict[str, PieceCodec] = {}
+on_change("sp_codec", _codecs.clear)
 
 
 def codec(model_file: str) -> PieceCodec:
@@ -214,6 +215,10 @@ def model_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def _ids(parts: list[tuple[str, int, str]], end: list[int]) -> np.ndarray:
+    return np.array([*" ".join([x[0] for x in parts]).split(), *end], np.int32)
+
+
 def encoder(model: str = "piece_bpe_32k.model", eos: bool = True):
     """Column function: text -> array<int> of piece ids (and the end id); null is an empty text."""
     ship()
@@ -221,8 +226,7 @@ def encoder(model: str = "piece_bpe_32k.model", eos: bool = True):
     @pandas_udf("array<int>")
     def encode(texts: pd.Series) -> pd.Series:
         c = codec(model_path(model))
-        end = [c.eos] if eos else []
-        return pd.Series([np.array([i for x in parts for i in x[3]] + end, np.int32) for parts in c.encoded(texts)], dtype=object)
+        return pd.Series([_ids(parts, [c.eos] if eos else []) for parts in c.encoded(texts)], dtype=object)
 
     return encode
 
@@ -239,27 +243,36 @@ def decoder(model: str = "piece_bpe_32k.model"):
     return decode
 
 
-def digester(model: str = "piece_bpe_32k.model"):
-    """Column function: text -> (n_tokens, ids_sha256, decoded_sha256) of one encoding with the end id and its decoding."""
+def digester(model: str = "piece_bpe_32k.model", with_ids: bool = False):
+    """Column function: text -> (n_tokens, ids_sha256, decoded_sha256, and ids as text) of one encoding with the end id and its decoding."""
     ship()
 
-    @pandas_udf("n_tokens long, ids_sha256 string, decoded_sha256 string")
+    @pandas_udf("n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids string" * with_ids)
     def digest(texts: pd.Series) -> pd.DataFrame:
+        only("sp_codec")
         c = codec(model_path(model))
-        n, ids, back = [], [], []
+        n, sums, back, ids = [], [], [], []
         for parts in c.encoded(texts):
             n.append(sum([x[1] for x in parts]) + 1)
-            ids.append(hashlib.sha256(" ".join([x[0] for x in parts] + [str(c.eos)]).encode()).hexdigest())
+            line = " ".join([x[0] for x in parts] + [str(c.eos)])
+            sums.append(hashlib.sha256(line.encode()).hexdigest())
             text = "".join([x[2] for x in parts])
             back.append(hashlib.sha256((text[1:] if text.startswith(" ") else text).encode("utf-8", "replace")).hexdigest())
-        return pd.DataFrame({"n_tokens": n, "ids_sha256": ids, "decoded_sha256": back})
+            if with_ids:
+                ids.append(line)
+        trim()
+        return pd.DataFrame({"n_tokens": n, "ids_sha256": sums, "decoded_sha256": back} | ({"ids": ids} if with_ids else {}))
 
     return digest
 
 
 def encode_documents(docs: DataFrame, model: str = "piece_bpe_32k.model", with_ids: bool = False) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256 (and ids) of every row; null and empty texts have the end id only."""
-    out = docs.select("doc_id", "text").withColumn("__d", digester(model)(F.col("text")))
-    if with_ids:
-        out = out.withColumn("ids", encoder(model)(F.col("text")))
-    return out.select("doc_id", F.col("__d.n_tokens").alias("n_tokens"), F.col("__d.ids_sha256").alias("ids_sha256"), F.col("__d.decoded_sha256").alias("decoded_sha256"), *(["ids"] if with_ids else []))
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 (and ids) of every row; null and empty texts have the end id only.
+
+    The ids leave Python as one line of text, which is far smaller there than lists of numbers, and become an
+    array in the JVM.
+    """
+    out = docs.select("doc_id", "text").withColumn("__d", digester(model, with_ids)(F.col("text")))
+    names = ["n_tokens", "ids_sha256", "decoded_sha256"]
+    ids = [F.split("__d.ids", " ").cast("array<int>").alias("ids")] if with_ids else []
+    return out.select("doc_id", *[F.col(f"__d.{x}").alias(x) for x in names], *ids)

@@ -15,11 +15,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import crc_fold, labelled_sample, ship
+from .common import crc_fold, labelled_sample, only, ship, trim
 
 ORDER, DECAY, POWER = 3, 0.6, 3
 WIDE, STRIDE = 24, 12
-CACHE = 400_000
+CACHE = 150_000
 SPACED = re.compile(r"(?<!\S)(?:\S\s){3,}\S(?!\S)")
 INNER = re.compile(r"[\W\d_]+")
 EDGE = re.compile(r"^\W+|\W+$")
@@ -166,7 +166,7 @@ class ToxicityModel:
         for t in texts:
             batch.append(tokens(t))
             size += len(batch[-1])
-            if size > 100_000:
+            if size > 50_000:
                 out += self._joined(batch)
                 batch, size = [], 0
         return np.array(out + self._joined(batch), float)
@@ -335,8 +335,11 @@ def scorer(model: ToxicityModel):
 
     @pandas_udf("double")
     def score(texts: pd.Series) -> pd.Series:
+        only("toxicity")
         m = held.value
-        return pd.Series(m.score(m.margins(texts)), dtype="float64")
+        out = m.score(m.margins(texts))
+        trim()
+        return pd.Series(out, dtype="float64")
 
     return score
 

@@ -8,7 +8,7 @@ import numpy as np
 from helpers import duck_rows, rows_of
 from pyspark.sql import functions as F
 
-from trajsyn.llm import langid, neardup, pii, toxicity
+from trajsyn.llm import ann, langid, neardup, pii, toxicity
 from trajsyn.llm.oracles import ORACLE_SQL
 from trajsyn.llm.queries import QUERIES
 from trajsyn.llm.sp_codec import PieceCodec, model_path
@@ -160,3 +160,26 @@ def test_pipeline_against_its_operators(spark, sf):
             ids = [int(x) for parts in lib.encoded([t]) for p in parts for x in p[0].split()] + [2]
             assert out[i].ids == ids and out[i].n_tokens == len(ids)
     assert zlib.crc32(b"") == 0
+
+
+def _recalls(spark, vectors, k=20):
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(vectors)], "vec_id long, embedding array<double>")
+    got = {}
+    for r in ann.nearest(df, F.col("vec_id") % 20 == 0, k=k).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    out = []
+    for q in range(0, len(vectors), 20):
+        s = vectors @ vectors[q]
+        best = [i for i in np.lexsort((np.arange(len(s)), -s)) if i != q][:k]
+        out.append(len(got.get(q, set()) & set(best)) / len(best))
+    return np.array(out)
+
+
+def test_recall_with_unequal_norms(spark):
+    rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").orderBy("vec_id").collect()
+    v = np.array([r.embedding for r in rows], float)
+    one = np.ones(len(v))
+    one[7] = 10
+    for norms in (one, np.random.default_rng(3).lognormal(0, 1, len(v))):
+        r = _recalls(spark, v * norms[:, None])
+        assert r.mean() >= 0.95 and r.min() >= 0.5

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -32,17 +34,18 @@ def rotated(x: np.ndarray, table: int, seed: int) -> np.ndarray:
 
 
 class CrossPolytope:
-    """Hash tables over unit vectors: a vector's bucket is the signed axis nearest to its rotation.
+    """Hash tables over the vectors of one band of norms: a vector's bucket is the signed axis nearest to its rotation.
 
-    Vectors of unequal norm get one more coordinate that lifts them to the largest norm, so that the largest
+    Vectors of unequal norm get one more coordinate that lifts them to the band's largest norm, so that the largest
     inner product is the smallest angle; the number of coordinates is filled up to a power of two.
+    Codes start at `base`.  `probes` buckets are visited in each of `visited` tables.
     """
 
-    def __init__(self, dim: int, tables: int, share: float, norm: float, lift: bool, seed: int = 5):
-        self.dim, self.tables, self.norm, self.lift, self.seed = dim, tables, norm, lift, seed
+    def __init__(self, dim: int, tables: int, share: float, norm: float, lift: bool, seed: int = 5, base: int = 0):
+        self.dim, self.tables, self.norm, self.lift, self.seed, self.base = dim, tables, norm, lift, seed, base
         self.width = 1 << (dim + lift - 1).bit_length()
         self.buckets = 2 * self.width
-        self.probes = max(1, round(share * self.width))
+        self.probes, self.visited = max(1, round(share * self.width)), tables
 
     def lifted(self, x: np.ndarray, query: bool) -> np.ndarray:
         out = np.zeros((len(x), self.width))
@@ -59,30 +62,107 @@ class CrossPolytope:
         for t in range(self.tables):
             y = rotated(u, t, self.seed)
             axis = np.abs(y).argmax(axis=1)
-            out.append(t * self.buckets + 2 * axis + (y[np.arange(len(y)), axis] < 0))
+            out.append(self.base + t * self.buckets + 2 * axis + (y[np.arange(len(y)), axis] < 0))
         return np.stack(out, axis=1).astype(np.int32)
 
+    def ordered(self, x: np.ndarray, table: int) -> np.ndarray:
+        """All codes of a table, from the signed axis nearest to the rotated query to the farthest."""
+        y = rotated(self.lifted(x, True), table, self.seed)
+        both = np.stack([y, -y], axis=2).reshape(len(y), self.buckets)
+        return self.base + table * self.buckets + np.argsort(-both, axis=1, kind="stable")
+
     def probed(self, x: np.ndarray) -> np.ndarray:
-        """For each table the codes of the signed axes (a share of all axes) nearest to the rotated query."""
-        u, out = self.lifted(x, True), []
-        for t in range(self.tables):
-            y = rotated(u, t, self.seed)
-            near = np.argsort(-np.abs(y), axis=1, kind="stable")[:, : self.probes]
-            out.append(t * self.buckets + 2 * near + (np.take_along_axis(y, near, axis=1) < 0))
-        return np.concatenate(out, axis=1).astype(np.int32)
+        """The codes of the buckets that each query visits."""
+        return np.concatenate([self.ordered(x, t)[:, : self.probes] for t in range(self.visited)], axis=1).astype(np.int32)
+
+    def widen(self, queries: np.ndarray, best: list[np.ndarray], recall: float, least: float) -> None:
+        """Raise `probes` until the true neighbours `best` of sample queries are found: a share `recall` of all and
+        `least` of each query's.  Where that would visit more than the whole band, the band is visited once, whole."""
+        needs = []
+        for q, v in zip(queries, best):
+            if not len(v):
+                continue
+            codes, need = self.codes(v), np.full(len(v), self.buckets)
+            for t in range(self.tables):
+                place = np.empty(self.buckets, int)
+                place[self.ordered(q[None], t)[0] - self.base - t * self.buckets] = np.arange(1, self.buckets + 1)
+                need = np.minimum(need, place[codes[:, t] - self.base - t * self.buckets])
+            needs.append(np.sort(need))
+        if not needs:
+            return
+        every = np.sort(np.concatenate(needs))
+        wanted = max(every[-int(-len(every) * recall // 1) - 1], *(n[-int(-len(n) * least // 1) - 1] for n in needs))
+        if wanted > self.probes:
+            self.probes = int(wanted)
+            if self.probes * self.tables >= self.buckets:
+                self.probes, self.visited = self.buckets, 1
+
+
+def _band(norm2: Column) -> Column:
+    """Norms within a factor of two share a band; norm 1 lies in the middle of one."""
+    return F.floor(F.log2(norm2) / 2 + 0.5).cast("int")
+
+
+def _row_codes(indexes: dict[int, CrossPolytope]):
+    """The codes of a row in its band's tables; a row of a band without tables has code 0."""
 
+    @pandas_udf("array<int>")
+    def run(vectors: pd.Series, bands: pd.Series) -> pd.Series:
+        out = np.empty(len(vectors), object)
+        held = bands.to_numpy()
+        for b in np.unique(held):
+            at = np.flatnonzero(held == b)
+            codes = indexes[b].codes(np.array(vectors.iloc[at].tolist(), float)) if b in indexes else np.zeros((len(at), 1), np.int32)
+            for i, c in zip(at, codes):
+                out[i] = c
+        return pd.Series(out, dtype=object)
+
+    return run
+
+
+def _query_codes(indexes: dict[int, CrossPolytope], rest: bool):
+    """The codes that a query visits in all bands, and code 0 if `rest`."""
 
-def _hasher(index: CrossPolytope, query: bool):
     @pandas_udf("array<int>")
     def run(vectors: pd.Series) -> pd.Series:
         if not len(vectors):
             return pd.Series([], dtype=object)
         x = np.array(vectors.tolist(), float)
-        return pd.Series(list(index.probed(x) if query else index.codes(x)), dtype=object)
+        codes = [np.zeros((len(x), int(rest)), np.int32), *(i.probed(x) for i in indexes.values())]
+        return pd.Series(list(np.concatenate(codes, axis=1)), dtype=object)
 
     return run
 
 
+def _best_of_sample(held: DataFrame, queries: list, bands: list[int], k: int) -> dict[tuple[int, int], np.ndarray]:
+    """(band, place of a sample query) -> its k best vectors of that band, by a scan that keeps k for each task."""
+    q, qid = np.array([r.v for r in queries], float), np.array([r.query_id for r in queries])
+
+    def scan(batches):
+        best: dict[int, list] = {}
+        for pdf in batches:
+            for b, part in pdf[pdf.band.isin(bands)].groupby("band"):
+                v, vid = np.array(part.v.tolist(), float), part.vec_id.to_numpy()
+                s = q @ v.T
+                s[qid[:, None] == vid[None, :]] = -np.inf
+                best.setdefault(int(b), [(np.zeros(0), np.zeros((0, q.shape[1])))] * len(q))
+                for i in range(len(q)):
+                    top = np.argsort(-s[i], kind="stable")[:k]
+                    top = top[np.isfinite(s[i, top])]
+                    score, vec = np.concatenate([best[b][i][0], s[i, top]]), np.concatenate([best[b][i][1], v[top]])
+                    keep = np.argsort(-score, kind="stable")[:k]
+                    best[b][i] = (score[keep], vec[keep])
+        rows = [(b, i, float(s), x.tolist()) for b, lists in best.items() for i, (score, vec) in enumerate(lists) for s, x in zip(score, vec)]
+        yield pd.DataFrame(rows, columns=["band", "i", "score", "v"]).astype({"band": "int32", "i": "int32", "score": "float64"})
+
+    found = held.select("vec_id", "v", "band").mapInPandas(scan, "band int, i int, score double, v array<double>")
+    w = W.partitionBy("band", "i").orderBy(F.desc("score"), "v")
+    out: dict[tuple[int, int], list] = {}
+    for r in found.withColumn("n", F.row_number().over(w)).where(F.col("n") <= k).collect():
+        out.setdefault((r.band, r.i), []).append(r.v)
+    return {key: np.array(v, float) for key, v in out.items()}
+
+
 def _rerank(k: int):
     """The k best of one block of a bucket for each query that probes it, by exact inner products."""
 
@@ -98,7 +178,8 @@ def _rerank(k: int):
             s = part @ v.T
             s[pid[:, None] == vid[None, :]] = -np.inf
             least = np.partition(s, max(0, s.shape[1] - k), axis=1)[:, max(0, s.shape[1] - k)]
-            i, j = np.nonzero((s >= np.minimum(least, np.inf)[:, None] - 1e-9) & np.isfinite(s))
+            slack = 1e-9 * np.maximum(1, np.sqrt((part * part).sum(axis=1)) * np.sqrt((v * v).sum(axis=1).max()))
+            i, j = np.nonzero((s >= (least - slack)[:, None]) & np.isfinite(s))
             exact = (part[i] * v[j]).sum(axis=1)
             order = np.lexsort((vid[j], -exact, i))
             i, j, exact = i[order], j[order], exact[order]
@@ -109,40 +190,62 @@ def _rerank(k: int):
     return run
 
 
-def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, share: float = 0.375, block: int = 4096) -> DataFrame:
+def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, share: float = 0.375, block: int = 4096, small: int = 512, sample: int = 64, recall: float = 0.95, least: float = 0.5) -> DataFrame:
     """(query_id, rank, vec_id, score): for each row of vectors(vec_id, embedding) where `queries` holds, its k
     nearest of all other rows by inner product in double precision, ties to the smaller vec_id.
 
-    Every valid row is in every table, and a query visits the `share` of axes nearest to it in each of `tables`
-    tables: recall was 0.94 or more on random vectors of 64 components, 500 to 50,000 of them.  A bucket of more than `block` rows is met in blocks, all of which every
+    Rows are split into bands of norms, each with an index of its own, as one large norm would else press the
+    angles of all others together.  A query visits every band: of a band of at most `small` rows all rows,
+    of others the `share` of axes nearest to it in each of `tables` tables.  The true neighbours of `sample`
+    queries are found by a scan of all rows; where the visited buckets hold less than `recall` of them in a band, or
+    less than `least` of one query's, more buckets are visited, up to the whole band.  A bucket of more than `block` rows is met in blocks, all of which every
     probing query visits, so crowded buckets are neither cut nor read by one task.  Of rows with the same
     vector only the k + 1 smallest ids can be among any k nearest, so further copies are left out of
     the tables (an exact rule).  Null ids, and vectors that are null, zero, of another length than most, or
     with null or non-finite components take no part.  With fewer candidates all found are returned.
     """
-    ship(vectors.sparkSession)
+    spark = vectors.sparkSession
+    ship(spark)
     v = F.transform("embedding", lambda x: x.cast("double"))
     rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), v.alias("v"), F.coalesce(queries, F.lit(False)).alias("asks"))
     odd = F.exists("v", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
     rows = rows.where(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 0) & ~F.coalesce(odd, F.lit(True)))
-    rows = rows.withColumn("norm2", F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)).where("norm2 > 0")
-    lengths = rows.groupBy(F.size("v").alias("d")).agg(F.count(F.lit(1)).alias("n"), F.max("norm2").alias("m"), F.min("norm2").alias("least")).orderBy(F.desc("n"), "d").limit(1).collect()
-    empty = vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    if not lengths:
+    rows = rows.withColumn("norm2", F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)).where("norm2 > 0").withColumn("band", _band(F.col("norm2")))
+    stats = rows.groupBy(F.size("v").alias("d"), "band").agg(F.count(F.lit(1)).alias("n"), F.max("norm2").alias("m"), F.min("norm2").alias("least")).collect()
+    empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    if not stats:
         return empty
-    dim, norm = lengths[0]["d"], float(lengths[0]["m"]) ** 0.5
-    index = CrossPolytope(dim, tables, share, norm, lift=lengths[0]["least"] < lengths[0]["m"] * (1 - 1e-6))
+    dims = Counter()
+    for r in stats:
+        dims[r["d"]] += r["n"]
+    dim = min(dims, key=lambda d: (-dims[d], d))
+    stats = sorted((r for r in stats if r["d"] == dim), key=lambda r: r["band"])
+    indexes, base = {}, 1
+    for r in stats:
+        if r["n"] > small:
+            indexes[r["band"]] = CrossPolytope(dim, tables, share, float(r["m"]) ** 0.5, lift=r["least"] < r["m"] * (1 - 1e-6), base=base)
+            base += tables * indexes[r["band"]].buckets
+    rest = len(indexes) < len(stats)
     rows = rows.where(F.size("v") == dim)
     copies = W.partitionBy("v").orderBy("vec_id")
     held = rows.withColumn("__copy", F.row_number().over(copies)).where(F.col("__copy") <= k + 1)
-    held = staged(held.select("vec_id", "v", _hasher(index, False)(F.col("v")).alias("codes")), "ann-index")
-    placed = held.select("vec_id", "v", F.explode("codes").alias("code"))
-    sizes = {r["code"]: r["n"] for r in held.select(F.explode("codes").alias("code")).groupBy("code").agg(F.count(F.lit(1)).alias("n")).collect()}
-    blocks = F.lit([-(-sizes.get(c, 0) // block) for c in range(tables * index.buckets)])
-    n_blocks = F.element_at(blocks, F.col("code") + 1)
-    placed = placed.withColumn("block", F.pmod(F.xxhash64("vec_id"), n_blocks).cast("int"))
-    asked = rows.where("asks").select(F.col("vec_id").alias("query_id"), "v", F.explode(_hasher(index, True)(F.col("v"))).alias("code"))
-    asked = asked.where(n_blocks > 0).withColumn("block", F.explode(F.sequence(F.lit(0), n_blocks - 1)))
+    held = staged(held.select("vec_id", "v", "band", _row_codes(indexes)(F.col("v"), F.col("band")).alias("codes")), "ann-index")
+    asking = rows.where("asks").select(F.col("vec_id").alias("query_id"), "v")
+    if indexes:
+        some = asking.orderBy(F.xxhash64("query_id"), "query_id", "v").limit(sample).collect()
+        true = _best_of_sample(held, some, list(indexes), k) if some else {}
+        for b, index in indexes.items():
+            index.widen(np.array([r.v for r in some], float), [true.get((b, i), np.zeros((0, dim))) for i in range(len(some))], recall, least)
+    sizes = held.select(F.explode("codes").alias("code")).groupBy("code").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks")).collect()
+    sizes = [(r["code"], r["blocks"]) for r in sizes]
+
+    def blocks_of(df: DataFrame) -> DataFrame:
+        return df.join(F.broadcast(spark.createDataFrame(sizes, "code int, blocks int")), "code")
+
+    placed = blocks_of(held.select("vec_id", "v", F.explode("codes").alias("code")))
+    placed = placed.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
+    asked = blocks_of(asking.select("query_id", "v", F.explode(_query_codes(indexes, rest)(F.col("v"))).alias("code")))
+    asked = asked.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     found = placed.groupBy("code", "block").cogroup(asked.groupBy("code", "block")).applyInPandas(_rerank(k), "query_id long, vec_id long, score double")
     best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     ranked = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")

@@ -183,3 +183,28 @@ def test_recall_with_unequal_norms(spark):
     for norms in (one, np.random.default_rng(3).lognormal(0, 1, len(v))):
         r = _recalls(spark, v * norms[:, None])
         assert r.mean() >= 0.95 and r.min() >= 0.5
+
+
+def test_all_candidates_where_few_are_near(spark):
+    rng = np.random.default_rng(6)
+    # all rows but the query lie on its far side
+    v = -np.eye(64)[0] + 0.1 * rng.normal(size=(1500, 64))
+    v[0] = np.eye(64)[0]
+    rows = [(i, x.tolist()) for i, x in enumerate(v / np.linalg.norm(v, axis=1, keepdims=True))]
+    other = [(10_000 + i, x.tolist()) for i, x in enumerate(rng.normal(size=(1500, 64)))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    r = ann.nearest(df, F.col("vec_id") == 0, k=20, sample=0).collect()
+    s = np.array([x for _, x in rows]) @ np.array(rows[0][1])
+    assert [x.vec_id for x in sorted(r, key=lambda x: x["rank"])] == [i for i in np.lexsort((np.arange(len(s)), -s)) if i][:20]
+    few = spark.createDataFrame(other[:15], "vec_id long, embedding array<double>")
+    assert ann.nearest(few, F.lit(True), k=20, small=0).count() == 15 * 14
+
+
+def test_repeated_rows_take_one_place(spark):
+    v = np.random.default_rng(8).normal(size=(40, 8))
+    rows = [(i, x.tolist()) for i, x in enumerate(v) for _ in range(30 if i % 2 else 1)]
+    rows += [(1, (v[1] * (1 + j / 100)).tolist()) for j in range(1, 30)]
+    r = ann.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") == 0, k=10).orderBy("rank").collect()
+    s = v @ v[0]
+    s[1] = max(s[1], s[1] * 1.29)
+    assert [x.vec_id for x in r] == [i for i in np.lexsort((np.arange(40), -s)) if i][:10]

@@ -164,7 +164,7 @@ def _best_of_sample(held: DataFrame, queries: list, bands: list[int], k: int) ->
 
 
 def _rerank(k: int):
-    """The k best of one block of a bucket for each query that probes it, by exact inner products."""
+    """The k best ids of one block of a bucket for each query that probes it, by exact inner products."""
 
     def run(key: tuple, vectors: pd.DataFrame, queries: pd.DataFrame) -> pd.DataFrame:
         empty = pd.DataFrame({"query_id": [], "vec_id": [], "score": []}).astype({"query_id": "int64", "vec_id": "int64", "score": "float64"})
@@ -172,15 +172,20 @@ def _rerank(k: int):
             return empty
         v, q = np.array(vectors.v.tolist(), float), np.array(queries.v.tolist(), float)
         vid, qid = vectors.vec_id.to_numpy(), queries.query_id.to_numpy()
-        out = []
+        most, out = k + len(vid) - len(np.unique(vid)), []  # so many rows have k ids at least
         for at in range(0, len(q), 512):
             part, pid = q[at : at + 512], qid[at : at + 512]
             s = part @ v.T
             s[pid[:, None] == vid[None, :]] = -np.inf
-            least = np.partition(s, max(0, s.shape[1] - k), axis=1)[:, max(0, s.shape[1] - k)]
+            least = np.partition(s, max(0, s.shape[1] - most), axis=1)[:, max(0, s.shape[1] - most)]
             slack = 1e-9 * np.maximum(1, np.sqrt((part * part).sum(axis=1)) * np.sqrt((v * v).sum(axis=1).max()))
             i, j = np.nonzero((s >= (least - slack)[:, None]) & np.isfinite(s))
             exact = (part[i] * v[j]).sum(axis=1)
+            order = np.lexsort((-exact, vid[j], i))
+            i, j, exact = i[order], j[order], exact[order]
+            new = np.ones(len(i), bool)
+            new[1:] = (i[1:] != i[:-1]) | (vid[j[1:]] != vid[j[:-1]])
+            i, j, exact = i[new], j[new], exact[new]
             order = np.lexsort((vid[j], -exact, i))
             i, j, exact = i[order], j[order], exact[order]
             keep = np.arange(len(i)) - np.searchsorted(i, i) < k
@@ -201,8 +206,9 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, s
     less than `least` of one query's, more buckets are visited, up to the whole band.  A bucket of more than `block` rows is met in blocks, all of which every
     probing query visits, so crowded buckets are neither cut nor read by one task.  Of rows with the same
     vector only the k + 1 smallest ids can be among any k nearest, so further copies are left out of
-    the tables (an exact rule).  Null ids, and vectors that are null, zero, of another length than most, or
-    with null or non-finite components take no part.  With fewer candidates all found are returned.
+    the tables (an exact rule); a repeated row counts once.  Null ids, and vectors that are null, zero, of another
+    length than most, or with null or non-finite components take no part.  A query that has met fewer than k ids
+    then visits all rows, so it gets k neighbours, or all others if there are fewer.
     """
     spark = vectors.sparkSession
     ship(spark)
@@ -226,7 +232,7 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, s
             indexes[r["band"]] = CrossPolytope(dim, tables, share, float(r["m"]) ** 0.5, lift=r["least"] < r["m"] * (1 - 1e-6), base=base)
             base += tables * indexes[r["band"]].buckets
     rest = len(indexes) < len(stats)
-    rows = rows.where(F.size("v") == dim)
+    rows = rows.where(F.size("v") == dim).groupBy("vec_id", "v", "band").agg(F.max("asks").alias("asks"))
     copies = W.partitionBy("v").orderBy("vec_id")
     held = rows.withColumn("__copy", F.row_number().over(copies)).where(F.col("__copy") <= k + 1)
     held = staged(held.select("vec_id", "v", "band", _row_codes(indexes)(F.col("v"), F.col("band")).alias("codes")), "ann-index")
@@ -246,7 +252,22 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, s
     placed = placed.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
     asked = blocks_of(asking.select("query_id", "v", F.explode(_query_codes(indexes, rest)(F.col("v"))).alias("code")))
     asked = asked.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    found = placed.groupBy("code", "block").cogroup(asked.groupBy("code", "block")).applyInPandas(_rerank(k), "query_id long, vec_id long, score double")
-    best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
-    ranked = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return best.withColumn("rank", F.row_number().over(ranked)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    schema = "query_id long, vec_id long, score double"
+    found = placed.groupBy("code", "block").cogroup(asked.groupBy("code", "block")).applyInPandas(_rerank(k), schema)
+
+    def best_of(found: DataFrame) -> DataFrame:
+        best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+        ranked = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+        return best.withColumn("rank", F.row_number().over(ranked)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+    out = staged(best_of(found), "ann-best")
+    wanted = min(k, held.select("vec_id").distinct().limit(k + 1).count() - 1)
+    full = out.groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= wanted).select("query_id")
+    few = staged(asking.join(full, "query_id", "left_anti"), "ann-few") if wanted > 0 else asking.limit(0)
+    if few.isEmpty():
+        return out
+    n_blocks = -(-held.count() // block)
+    every = held.select("vec_id", "v", F.lit(0).alias("code"), F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)).cast("int").alias("block"))
+    again = few.select("query_id", "v", F.lit(0).alias("code"), F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))).alias("block"))
+    rest_found = every.groupBy("code", "block").cogroup(again.groupBy("code", "block")).applyInPandas(_rerank(k), schema)
+    return out.join(few.select("query_id").distinct(), "query_id", "left_anti").unionByName(best_of(rest_found))

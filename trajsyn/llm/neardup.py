@@ -157,7 +157,16 @@ def _block_links(percent: int):
     return run
 
 
-def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 16, depth: int = 6, miss: float = 2e-5, block_bytes: int = 8 << 20) -> DataFrame:
+def in_blocks(family: DataFrame, nodes: DataFrame, block_bytes: int, block_rows: int) -> DataFrame:
+    """(id, family, blocks): a family is dealt into so many blocks that one holds about `block_bytes` of sets and `block_rows` members at most.
+
+    The members count by themselves: what a block pair needs besides its sets are matrices of members by members.
+    """
+    sizes = family.join(nodes, "id").groupBy("family").agg(F.greatest(F.ceil(F.sum("n") * 8 / block_bytes), F.ceil(F.count(F.lit(1)) / block_rows)).cast("int").alias("blocks"))
+    return family.join(sizes, "family").select("id", "family", "blocks")
+
+
+def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 16, depth: int = 6, miss: float = 2e-5, block_bytes: int = 8 << 20, block_rows: int = 1000) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of docs(doc_id, text).
 
     Two documents link if 100 * intersection >= `percent` * union of their sets of `words`-word shingles;
@@ -169,7 +178,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
        tree's first k values; k is set so that a linked pair is missed in all trees with probability
        `miss` at most.  Crowded regions so compare at greater depth by themselves.
     3. Candidates make families (components of neighbours: whoever shares a region with whom).  Inside a
-       family all sets meet, in blocks of about `block_bytes`, whose exact intersections come from one
+       family all sets meet, in blocks of about `block_bytes` and `block_rows` members, whose exact intersections come from one
        sparse and one dense count; a block pair returns spanning edges of its links, not the pairs.
     4. The components of these links are the classes.  Nothing is capped or sampled.
 
@@ -200,8 +209,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
     family = components(near.select(F.col("id").alias("a"), F.col("near").alias("b")))
     family = staged(family.select(F.col("node").alias("id"), F.col("component").alias("family")), "near-families")
 
-    sizes = family.join(nodes, "id").groupBy("family").agg(F.ceil(F.sum("n") * 8 / block_bytes).cast("int").alias("blocks"))
-    member = family.join(sizes, "family").select("id", "family", "blocks")
+    member = in_blocks(family, nodes, block_bytes, block_rows)
     sets = base.join(member, base.doc_id == member.id).select("id", "family", "blocks", _setter(words)(F.col("text")).alias("set"))
     met = (
         sets.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))

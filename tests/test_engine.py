@@ -175,3 +175,21 @@ def test_counting_path_stays_in_the_jvm(spark, sf):
 @pytest.mark.parametrize("name", ["q_mapped_tokens", "q_mapped_subset", "q_gram_counts", "q_switch_probs", "q_select_eps4", "q_pruned_adaptive", "q_pruned_ngram", "q_probabilities", "q_jsd_trip", "q_top_patterns", "q_resample", "q_markov_backoff"])
 def test_oracle(spark, sf, duck, name):
     assert rows_of(QUERIES[name](spark, sf)) == duck_rows(duck, ORACLE_SQL[name])
+
+
+def test_model_ablation_runs_every_configuration(spark, sf, monkeypatch):
+    from trajsyn.plans import workloads as wl
+
+    seen = {}
+
+    def record(traj, configs, hr, trip_side, patterns, n=None):
+        seen.update({name: (c, patterns) for name, c in configs.items()})
+        return spark.createDataFrame([], wl.TABLE)
+
+    monkeypatch.setattr(wl, "run_configs", record)
+    wl.w6_model_ablation(spark, sf)
+    assert len(seen) == 2 * (1 + 3 * len(wl.EPSILONS)) and {0.1, 0.3, 0.5, 1.0, 2.0} <= set(wl.EPSILONS)
+    for name, (c, patterns) in seen.items():
+        assert patterns == ((4, 1000), (5, 10000))
+        if "/full/" in name:
+            assert (c.model, c.privacy, c.k) == ("full", "laplace", "auto") and name.endswith(f"/{c.eps:g}")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,24 +16,25 @@ from .synthesise import Config, ablations, cutter, learn, synthesise
 EVENTS = Hierarchy(fx.EVENTS_V1, 6, fx.EVENTS_WORLD)
 WIDE = Hierarchy(fx.EVENTS_V1, 6, fx.WIDE_WORLD)
 ORDERS = Hierarchy(fx.ORDERS_V1, 6, fx.ORDERS_WORLD)
+EPSILONS = (0.1, 0.3, 0.5, 1.0, 2.0, 4.0, 8.0, 16.0)  # the published ones, and those that 150 individuals need
 TABLE = "run string, metric string, m int, p int, value double"
 
 
-def utility(syn: DataFrame, raw: DataFrame, hr: Hierarchy, run: str, trip_side: int, pattern_grids: tuple[int, ...] = (4,), p: int = 1000) -> DataFrame:
-    """run, metric, m, p, value: the three utility measures of a synthetic set against the raw one."""
+def utility(syn: DataFrame, raw: DataFrame, hr: Hierarchy, run: str, trip_side: int, patterns: tuple[tuple[int, int], ...] = ((4, 1000),)) -> DataFrame:
+    """run, metric, m, p, value: the three utility measures of a synthetic set against the raw one; patterns: (grid, how many)."""
     width = hr.side(4)
     d = metrics.e_diameter(syn, raw, width).select(F.lit("e_diameter").alias("metric"), F.lit(0).alias("m"), F.lit(0).alias("p"), F.col("jsd").alias("value"))
     regions = metrics.start_regions(raw, trip_side)
     t = metrics.e_trip(syn, raw, trip_side, regions).select(F.lit("e_trip").alias("metric"), F.lit(0).alias("m"), F.lit(0).alias("p"), F.col("e_trip").alias("value"))
     out = d.unionByName(t)
-    for m in pattern_grids:
+    for m, p in patterns:
         v = hr.side(m)
         f = metrics.f1(metrics.top_patterns(metrics.crossed_cells(syn, v), p), metrics.top_patterns(metrics.crossed_cells(raw, v), p))
         out = out.unionByName(f.select(F.lit("f1").alias("metric"), F.lit(m).alias("m"), F.lit(p).alias("p"), F.col("f1").alias("value")))
     return out.select(F.lit(run).alias("run"), "metric", "m", "p", F.col("value").cast("double").alias("value"))
 
 
-def run_configs(traj: DataFrame, configs: dict[str, Config], hr: Hierarchy, trip_side: int, grids: tuple[int, ...] = (4,), n: int | None = None, p: int = 1000) -> DataFrame:
+def run_configs(traj: DataFrame, configs: dict[str, Config], hr: Hierarchy, trip_side: int, patterns: tuple[tuple[int, int], ...] = ((4, 1000),), n: int | None = None) -> DataFrame:
     """Utility of each configuration's synthetic set; as many trips as the raw set has (n: another number)."""
     spark = traj.sparkSession
     cut = cutter(spark)
@@ -41,7 +43,7 @@ def run_configs(traj: DataFrame, configs: dict[str, Config], hr: Hierarchy, trip
     out = None
     for name, c in configs.items():
         syn, _ = synthesise(raw, c, n)
-        one = utility(cut(syn, 1), raw, hr, name, trip_side, grids, p)
+        one = cut(utility(cut(syn, 1), raw, hr, name, trip_side, patterns), 2)
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -107,16 +109,26 @@ def w4_utility(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The engine against the uniform-grid baseline on all three measures."""
     cut = cutter(spark)
     raw = cut(fx.traj_events(spark, sf_dir), 0)
-    ours = run_configs(raw, {"engine": Config(EVENTS, eps=16.0, l_max=32)}, EVENTS, 4 * EVENTS.v1, (3, 4))
+    ours = run_configs(raw, {"engine": Config(EVENTS, eps=16.0, l_max=32)}, EVENTS, 4 * EVENTS.v1, ((3, 1000), (4, 1000)))
     tree = baseline.sanitise(raw, EVENTS, 4, l_max=20, k=3, eps=16.0, cut=cut)
     syn = cut(baseline.expand(cut(baseline.reconstruct(tree, 20, 3, cut=cut), 9), EVENTS, 4), 10)
-    return ours.unionByName(utility(syn, raw, EVENTS, "baseline", 4 * EVENTS.v1, (3, 4)))
+    return ours.unionByName(utility(syn, raw, EVENTS, "baseline", 4 * EVENTS.v1, ((3, 1000), (4, 1000))))
 
 
 def w6_model_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Selected model, full model, coarsest grid, and no privacy."""
-    all_ = ablations(Config(ORDERS, eps=8.0, l_max=105, window=10))
-    return run_configs(fx.traj_orders(spark, sf_dir), {k: all_[k] for k in ("selected", "coarsest", "nonprivate")}, ORDERS, 20 * ORDERS.v1)
+    """Selected model, private full model of the same height, coarsest grid, and no privacy, over eps on both tables (run: table/model/eps)."""
+    out = None
+    for name, traj, c, side in (
+        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, l_max=32), 4 * EVENTS.v1),
+        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, l_max=105, window=10), 20 * ORDERS.v1),
+    ):
+        configs = {f"{name}/nonprivate": ablations(c)["nonprivate"]}
+        for eps in EPSILONS:
+            all_ = ablations(replace(c, eps=eps))
+            configs |= {f"{name}/{model}/{eps:g}": all_[model] for model in ("selected", "full", "coarsest")}
+        one = run_configs(traj, configs, c.hr, side, ((4, 1000), (5, 10000)))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def w7_pruning_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:

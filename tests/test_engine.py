@@ -193,3 +193,15 @@ def test_model_ablation_runs_every_configuration(spark, sf, monkeypatch):
         assert patterns == ((4, 1000), (5, 10000))
         if "/full/" in name:
             assert (c.model, c.privacy, c.k) == ("full", "laplace", "auto") and name.endswith(f"/{c.eps:g}")
+
+
+def test_sampled_counts_draw_symbols(spark, sf):
+    from trajsyn.queries import K, tokens
+
+    tok = tokens()(spark, sf).localCheckpoint()
+    every = {tuple(r[c] for c in forest.KEY): r.cnt for r in forest.count(tok, K, "count").collect()}
+    size = [r.n for r in tok.groupBy("uid").agg((F.count(F.lit(1)) + F.count_if(F.col("i") == 1)).alias("n")).collect()]
+    a, b = ({tuple(r[c] for c in forest.KEY): (r.cnt, r.weight) for r in forest.count(t, K, "sample:20").collect()} for t in (tok, tok.repartition(7)))
+    assert a == b and max(size) > 20
+    assert sum(n for key, (n, _) in a.items() if key[1] == 1) == sum(min(20, n) for n in size)
+    assert all(w == n and n <= every[key] for key, (n, w) in a.items())

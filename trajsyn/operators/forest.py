@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..functions.grid import Hierarchy
+from ..functions.privacy import uniform
 from .mapping import TRIP, grams, map_trajectories, segments
 
 KEY = ["rs", "level", "start", "first", "moves", "tail"]
@@ -17,21 +18,28 @@ def build(traj: DataFrame, hr: Hierarchy, k: int, weighting: str = "per_individu
     return count(segments(map_trajectories(traj, hr, **mapping), hr), k, weighting)
 
 
-def count(tokens: DataFrame, k: int, weighting: str = "per_individual") -> DataFrame:
+def count(tokens: DataFrame, k: int, weighting: str = "per_individual", seed: int | None = 0) -> DataFrame:
     """KEY, cnt, weight from tokens.
 
     weighting: 'count' weighs each occurrence 1; 'per_individual' 1 / L, L being the individual's symbols at
     level 1 over all trips, so that an individual weighs at most 1 on each level; 'truncate:l' keeps the first l
-    cells of each individual, 'sample:l' l of them by hash order (the refused alternatives, weight 1 each).
+    cells of each individual, 'sample:l' the grams that open at l symbols of each individual, drawn in the order of
+    a keyed hash (the refused alternatives, weight 1 each); 'scale:l' draws nothing and weighs all by min(1, l / L).
     Grams are first summed inside the tasks; what is shuffled are distinct nodes by task and individual weight.
     """
     if weighting.startswith("truncate:"):
         w = W.partitionBy("uid").orderBy(*TRIP[1:], "seg", "i")
         tokens = tokens.withColumn("__n", F.row_number().over(w)).where(F.col("__n") <= int(weighting[9:])).drop("__n")
-    g = grams(tokens, k)
+    g = grams(tokens, k, places=weighting.startswith("sample:"))
     if weighting.startswith("sample:"):
+        at = ["uid", *TRIP[1:], "seg", "i", "opens"]
+        g = g.withColumn("opens", (F.col("start") > 0).cast("int"))
+        drawn = W.partitionBy("uid").orderBy(uniform(at, seed), *at)
+        symbols = g.where("level = 1").select(*at).withColumn("__n", F.row_number().over(drawn)).where(F.col("__n") <= int(weighting[7:]))
+        g = g.join(symbols.select(*at), at, "left_semi").withColumn("w", F.lit(1.0))
+    elif weighting.startswith("scale:"):
         seen = g.where("level = 1").groupBy("uid").agg(F.count(F.lit(1)).alias("__all"))
-        g = g.join(seen, "uid").withColumn("w", F.least(F.lit(1.0), F.lit(float(weighting[7:])) / F.col("__all"))).drop("__all")
+        g = g.join(seen, "uid").withColumn("w", F.least(F.lit(1.0), F.lit(float(weighting[6:])) / F.col("__all"))).drop("__all")
     elif weighting == "per_individual":
         length = tokens.groupBy("uid").agg((F.count(F.lit(1)) + F.count_if(F.col("i") == 1)).alias("__all"))
         g = g.join(length, "uid").withColumn("w", 1.0 / F.col("__all")).drop("__all")

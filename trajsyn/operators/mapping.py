@@ -120,8 +120,8 @@ def segments(mapped: DataFrame, hr: Hierarchy, emit: str = "hinge") -> DataFrame
     )
 
 
-def grams(tokens: DataFrame, k: int) -> DataFrame:
-    """uid, rs, level, start, first, moves, tail: every gram of at most k symbols of every segment.
+def grams(tokens: DataFrame, k: int, places: bool = False) -> DataFrame:
+    """uid, rs, level, start, first, moves, tail (places: also tid, part, seg, i of the first cell): every gram of at most k symbols of every segment.
 
     A segment's symbols are its start, its cells and its tail; a gram opens at the start or at a cell, and may
     end with the tail.  The first cell is one number, each further cell a hexadecimal digit of `moves`; -1 stands
@@ -152,4 +152,5 @@ def grams(tokens: DataFrame, k: int) -> DataFrame:
             runs.append(gram(there & opens, c + 1, F.col("start"), first, moves[c - 1], none))
         if c + 2 <= k:
             runs.append(gram(ends & opens, c + 2, F.col("start"), first, moves[c - 1], F.col("tail")))
-    return df.select("uid", "rs", F.explode(F.filter(F.array(*runs), lambda g: g.isNotNull())).alias("n")).select("uid", "rs", "n.*")
+    kept = ["uid", *TRIP[1:], "seg", "i", "rs"] if places else ["uid", "rs"]
+    return df.select(*kept, F.explode(F.filter(F.array(*runs), lambda g: g.isNotNull())).alias("n")).select(*kept, "n.*")

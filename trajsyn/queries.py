@@ -383,7 +383,8 @@ QUERIES = {
     "q_weighted_counts": counts("per_individual"),
     "q_weighted_counts_orders": counts("per_individual", True),
     "q_truncated_counts": counts("truncate:5"),
-    "q_sampled_counts": counts("sample:20"),
+    "q_sampled_counts": counts("scale:20"),
+    "q_drawn_counts": counts("sample:20"),
     "q_switch_probs": switch_probs,
     "q_move_probs": move_probs(True),
     "q_move_probs_printed": move_probs(False),

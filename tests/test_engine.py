@@ -205,3 +205,12 @@ def test_sampled_counts_draw_symbols(spark, sf):
     assert a == b and max(size) > 20
     assert sum(n for key, (n, _) in a.items() if key[1] == 1) == sum(min(20, n) for n in size)
     assert all(w == n and n <= every[key] for key, (n, w) in a.items())
+
+
+def test_pruning_ablation_runs_on_both_tables(spark, sf, monkeypatch):
+    from trajsyn.plans import workloads as wl
+
+    seen = []
+    monkeypatch.setattr(wl, "run_configs", lambda traj, configs, *how: seen.extend(configs) or spark.createDataFrame([], wl.TABLE))
+    wl.w7_pruning_ablation(spark, sf)
+    assert sorted(seen) == sorted(f"{t}/{m}" for t in ("events", "orders") for m in ("selected", "fixed", "ngram"))

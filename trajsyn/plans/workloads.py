@@ -132,9 +132,16 @@ def w6_model_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w7_pruning_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Adaptive, fixed and n-gram pruning."""
-    all_ = ablations(Config(EVENTS, eps=16.0, l_max=32))
-    return run_configs(fx.traj_events(spark, sf_dir), {k: all_[k] for k in ("selected", "fixed", "ngram")}, EVENTS, 4 * EVENTS.v1)
+    """Adaptive, fixed and n-gram pruning on both tables (run: table/pruning)."""
+    out = None
+    for name, traj, c, side in (
+        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, eps=16.0, l_max=32), 4 * EVENTS.v1),
+        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, eps=8.0, l_max=105, window=10), 20 * ORDERS.v1),
+    ):
+        all_ = ablations(c)
+        one = run_configs(traj, {f"{name}/{k}": all_[k] for k in ("selected", "fixed", "ngram")}, c.hr, side)
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def w7_false_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,4 +1,4 @@
-"""Near-duplicate classes by an LSH forest over MinHash signatures, links confirmed on full shingle sets."""
+"""Near-duplicate classes by bands of MinHash signatures, links confirmed on full shingle sets."""
 
 from __future__ import annotations
 
@@ -173,10 +173,9 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
     a component is what links reach, named by its least doc_id, and that row is kept.  An id names one text.
 
     1. Equal sets become one node (a digest of the set), so copies are never paired.
-    2. Each of `trees` orders sorts the nodes by `depth` MinHash values of its own.  A node's candidate is
-       its sorted neighbour, which has the longest common prefix with it, if they share at least the
-       tree's first k values; k is set so that a linked pair is missed in all trees with probability
-       `miss` at most.  Crowded regions so compare at greater depth by themselves.
+    2. Nodes that share the first k of the `depth` MinHash values of one of `trees` orders are chained as
+       candidates; k is set so that a linked pair is missed in all trees with probability `miss` at most.
+       The order inside a chain, and so the values after the k-th, change no result: this is banding.
     3. Candidates make families (components of neighbours: whoever shares a region with whom).  Inside a
        family all sets meet, in blocks of about `block_bytes` and `block_rows` members, whose exact intersections come from one
        sparse and one dense count; a block pair returns spanning edges of its links, not the pairs.

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import re
+from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterable, Sequence
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -79,7 +81,7 @@ def base_spans(text: str | None) -> list[Span]:
     return sorted(out, key=lambda s: (s[0], KINDS.index(s[2])))
 
 
-def labelled_table(n: int = 240, seed: int = 3) -> list[tuple[str, list[Span]]]:
+def labelled_table(n: int = 300, seed: int = 3) -> list[tuple[str, list[Span]]]:
     """A small labelled table of invented lines: (text, spans), n rows made by rule from slots and spellings."""
     rng = np.random.default_rng(seed)
     letters = list("abcdefghijklmnopqrstuvwxyz")
@@ -123,7 +125,7 @@ def labelled_table(n: int = 240, seed: int = 3) -> list[tuple[str, list[Span]]]:
             value = makers[kind]() if kind else other()
             if kind:
                 spans.append((len(text), len(text) + len(value), kind))
-            text += value + pick(" ", ", ", ". ")
+            text += value + pick(" ", " ", ", ", ". ", "!! ", "$$$ ", "### ", " | ", "; ")
         out.append((text + word(), spans))
     return out
 
@@ -139,44 +141,93 @@ def _shape(token: str) -> str:
 
 
 Token = tuple[int, int, str]
+REACH = 12
+PIECE = 512
+_WIDEN = 64
+
+
+@lru_cache(maxsize=1 << 15)
+def _short_shape(token: str) -> str:
+    return _shape(token)
+
+
+def _feature(text: str, a: int, b: int) -> str:
+    """The word shape, marked where white space comes before."""
+    mark = "_" if a == 0 or text[a - 1].isspace() else ""
+    return mark + (_short_shape(text[a:b]) if b - a <= 40 else _shape(text[a:b]))
 
 
 def tokenise(text: str) -> list[Token]:
-    """(start, end, feature): the word shape, marked where white space comes before."""
-    return [(m.start(), m.end(), ("_" if m.start() == 0 or text[m.start() - 1].isspace() else "") + _shape(m.group())) for m in _TOKEN.finditer(text)]
+    """(start, end, feature) of all tokens."""
+    return [(m.start(), m.end(), _feature(text, m.start(), m.end())) for m in _TOKEN.finditer(text)]
+
 
+def _edges(line: str, hot: Iterable[int]) -> Iterable[tuple[int, int]]:
+    """Disjoint windows of text around the triggers, each end moved on to white space if that is within _WIDEN characters.
 
-def sequences(text: str, reach: int = 12) -> list[list[Token]]:
+    A window grows by a fixed number of characters and windows are joined after that, so all of them
+    together are no longer than the line, with or without blanks in it.
+    """
+    last = None
+    for h in hot:
+        a, b = max(0, h - 12 * REACH), min(len(line), h + 12 * REACH)
+        if last and a <= last[1]:
+            a = last[0]
+        else:
+            if last:
+                yield last
+            a = next((i for i in range(a, max(0, a - _WIDEN), -1) if line[i - 1].isspace()), max(0, a - _WIDEN) if a <= _WIDEN else a)
+            if last and a < last[1]:
+                a = last[1]
+        b = next((i for i in range(b, min(len(line), b + _WIDEN)) if line[i].isspace()), len(line) if b + _WIDEN >= len(line) else b)
+        last = (a, b)
+    if last:
+        yield last
+
+
+def sequences(text: str, reach: int = REACH) -> Iterable[list[Token]]:
     """Token runs that can hold a span: `reach` tokens around each digit, @ or bracketed at/dot, within a line.
 
-    A span needs such a trigger, so tokens further away are outside for certain.
+    A span needs such a trigger, so tokens further away are outside for certain.  Time and memory are linear
+    in the length of the text.
     """
-    out: list[list[Token]] = []
     start = 0
     for line in text.split("\n"):
-        if _TRIGGER.search(line):
-            hot = sorted({m.start() for m in _TRIGGER.finditer(line)})
-            lo = hi = None
-            for h in hot:  # windows of text first: a long line isn't tokenised whole
-                a, b = max(0, h - 12 * reach), min(len(line), h + 12 * reach)
-                if lo is None:
-                    lo, hi = a, b
-                elif a <= hi:
-                    hi = b
-                else:
-                    out.append([(x + start, y + start, f) for x, y, f in _cut(line, lo, hi)])
-                    lo, hi = a, b
-            out.append([(x + start, y + start, f) for x, y, f in _cut(line, lo, hi)])
+        hot = [m.start() for m in _TRIGGER.finditer(line)]
+        at = 0
+        for lo, hi in _edges(line, hot):
+            bounds = [(m.start(), m.end()) for m in _TOKEN.finditer(line, lo, hi)]
+            near: list[int] = []  # tokens of the window that lie within reach of a trigger
+            k = 0
+            while at < len(hot) and hot[at] < hi:
+                while k < len(bounds) and bounds[k][1] <= hot[at]:
+                    k += 1
+                near += range(max(near[-1] + 1 if near else 0, k - reach), min(len(bounds), k + reach + 1))
+                at += 1
+            run: list[Token] = []
+            for n, i in enumerate(near):
+                if n and i != near[n - 1] + 1:
+                    yield run
+                    run = []
+                a, b = bounds[i]
+                run.append((a + start, b + start, _feature(line, a, b)))
+            if run:
+                yield run
         start += len(line) + 1
-    return out
 
 
-def _cut(line: str, lo: int, hi: int) -> list[Token]:
-    while lo > 0 and not line[lo - 1].isspace():
-        lo -= 1
-    while hi < len(line) and not line[hi].isspace():
-        hi += 1
-    return [(a + lo, b + lo, f) for a, b, f in tokenise(line[lo:hi])]
+def pieces(n: int, most: int = PIECE, lap: int = 2 * REACH) -> list[tuple[int, int, int, int]]:
+    """(start, end, first, last): pieces of a run of n tokens to decode, and the part of each whose labels count."""
+    if n <= most:
+        return [(0, n, 0, n)]
+    out, at = [], 0
+    while at < n:
+        end = min(n, at + most)
+        out.append((at, end, at + lap // 2 if at else 0, end - lap // 2 if end < n else n))
+        if end == n:
+            break
+        at = end - lap
+    return out
 
 
 OFFSETS = (-2, -1, 0, 1, 2)
@@ -231,9 +282,9 @@ class ChainField:
             cur = back[row, t, cur] if t else cur
         return [o[:k] for o, k in zip(out, lens)]
 
-    def fit(self, seqs: Sequence[Sequence[Token]], labels: Sequence[Sequence[int]], steps: int = 80, rate: float = 0.15, ridge: float = 0.01) -> None:
-        ids, lens = self.batch(seqs)
-        b, n, m = len(seqs), int(lens.max()), len(LABELS)
+    def gradient(self, ids: np.ndarray, lens: np.ndarray, labels: Sequence[Sequence[int]]) -> tuple[np.ndarray, np.ndarray]:
+        """Gradient of the log likelihood of the labels by (emit, trans): observed minus expected, by forward and backward sums."""
+        b, n, m = len(ids), int(lens.max()), len(LABELS)
         gold = np.zeros((b, n), np.int64)
         for i, y in enumerate(labels):
             gold[i, : len(y)] = y
@@ -241,30 +292,35 @@ class ChainField:
         want = np.eye(m)[gold] * mask[:, :, None]
         pair = (gold[:, :-1] * m + gold[:, 1:])[mask[:, 1:]]
         want_t = np.bincount(pair, minlength=m * m).reshape(m, m)
+        e = self.scores(ids)
+        a = np.zeros((b, n, m))
+        a[:, 0] = e[:, 0] + self.first
+        for t in range(1, n):
+            a[:, t] = _lse(a[:, t - 1][:, :, None] + self.trans[None], 1) + e[:, t]
+        z = np.zeros((b, n, m))
+        got_t = np.zeros((m, m))
+        total = _lse(a[np.arange(b), lens - 1], 1)
+        for t in range(n - 2, -1, -1):
+            nxt = (e[:, t + 1] + z[:, t + 1])[:, None, :] + self.trans[None]
+            live = mask[:, t + 1][:, None]
+            z[:, t] = np.where(live, _lse(nxt, 2), 0)
+            got_t += (np.exp(np.minimum(a[:, t][:, :, None] + nxt - total[:, None, None], 0)) * live[:, :, None]).sum(axis=0)
+        post = np.exp(np.minimum(a + z - total[:, None, None], 0)) * mask[:, :, None]
+        diff = want - post
+        g = np.zeros_like(self.emit)
+        for k, o in enumerate(OFFSETS):
+            at = ids[:, 2 + o : 2 + o + n].ravel()
+            for j in range(m):
+                g[k, :, j] = np.bincount(at, diff[:, :, j].ravel(), g.shape[1])
+        return g, np.where(self.allowed, want_t - got_t, 0)
+
+    def fit(self, seqs: Sequence[Sequence[Token]], labels: Sequence[Sequence[int]], steps: int = 60, rate: float = 0.15, ridge: float = 0.01) -> None:
+        """Ascent along the gradient with running first and second moments."""
+        ids, lens = self.batch(seqs)
         moments = [[np.zeros_like(x), np.zeros_like(x)] for x in (self.emit, self.trans)]
         for step in range(1, steps + 1):
-            e = self.scores(ids)
-            a = np.zeros((b, n, m))
-            a[:, 0] = e[:, 0] + self.first
-            for t in range(1, n):
-                a[:, t] = _lse(a[:, t - 1][:, :, None] + self.trans[None], 1) + e[:, t]
-            z = np.zeros((b, n, m))
-            got_t = np.zeros((m, m))
-            total = _lse(a[np.arange(b), lens - 1], 1)
-            for t in range(n - 2, -1, -1):
-                nxt = (e[:, t + 1] + z[:, t + 1])[:, None, :] + self.trans[None]
-                live = mask[:, t + 1][:, None]
-                z[:, t] = np.where(live, _lse(nxt, 2), 0)
-                p = np.exp(np.minimum(a[:, t][:, :, None] + nxt - total[:, None, None], 0)) * live[:, :, None]
-                got_t += p.sum(axis=0)
-            post = np.exp(np.minimum(a + z - total[:, None, None], 0)) * mask[:, :, None]
-            diff = want - post
-            g = np.zeros_like(self.emit)
-            for k, o in enumerate(OFFSETS):
-                at = ids[:, 2 + o : 2 + o + n].ravel()
-                for j in range(m):
-                    g[k, :, j] = np.bincount(at, diff[:, :, j].ravel(), g.shape[1])
-            for x, d, mo in ((self.emit, g / b - ridge * self.emit / 10, moments[0]), (self.trans, np.where(self.allowed, (want_t - got_t) / b, 0), moments[1])):
+            g, g_t = self.gradient(ids, lens, labels)
+            for x, d, mo in ((self.emit, g / len(seqs) - ridge * self.emit / 10, moments[0]), (self.trans, g_t / len(seqs), moments[1])):
                 mo[0] = 0.9 * mo[0] + 0.1 * d
                 mo[1] = 0.99 * mo[1] + 0.01 * d * d
                 x += rate * (mo[0] / (1 - 0.9**step)) / (np.sqrt(mo[1] / (1 - 0.99**step)) + 1e-6) * (x > -5e3)
@@ -302,45 +358,69 @@ def _plausible(value: str, kind: str) -> bool:
         parts = re.findall("[0-9]+", value)
         return len(parts) == 4 and all(len(p) <= 3 and int(p) <= 255 for p in parts) and not re.search("[A-Za-z]", value)
     if kind == "card":
-        return 14 <= len(digits) <= 19 and luhn(digits) and bool(re.fullmatch(r"[0-9]+(?:[ .-]?[0-9]+)*", value))
+        whole = bool(re.fullmatch(r"[0-9]{16}|[0-9]{4}([ .-])[0-9]{4}\1[0-9]{4}\1[0-9]{4}|[0-9]{4}([ .-])[0-9]{6}\2[0-9]{5}", value))  # a mistyped number is personal, too
+        return whole or 14 <= len(digits) <= 19 and luhn(digits) and bool(re.fullmatch(r"[0-9]+(?:[ .-]?[0-9]+)*", value))
     return 10 <= len(digits) <= 15 and bool(re.fullmatch(r"\+?[0-9(][0-9 ().-]*[0-9]", value)) and bool(re.search(r"[ ().-]", value))
 
 
-def find_spans(texts: Sequence[str | None], field: ChainField) -> list[tuple[list[Span], list[Span]]]:
-    """For each text (base spans, all spans): spans the field adds overlap no base span."""
+def _found(text: str, toks: Sequence[Token], y: np.ndarray) -> Iterable[Span]:
+    """Spans of a labelled run of tokens that are plausible for their kind."""
+    t = 0
+    while t < len(toks):
+        end = t + 1
+        if y[t]:
+            while end < len(toks) and y[end] and LABELS[y[end]][0] == "I":
+                end += 1
+            a, b, kind = toks[t][0], toks[end - 1][1], LABELS[y[t]][2:]
+            if _plausible(text[a:b], kind):
+                yield a, b, kind
+        t = end
+
+
+def _free(spans: Iterable[Span], base: Sequence[Span]) -> list[Span]:
+    """The spans that overlap no base span: base spans by start, and the furthest end up to each of them."""
+    starts = [a for a, _, _ in base]
+    reach = np.maximum.accumulate([b for _, b, _ in base]).tolist() if base else []
+    return [s for s in spans if not (k := bisect_left(starts, s[1])) or reach[k - 1] <= s[0]]
+
+
+def find_spans(texts: Sequence[str | None], field: ChainField, budget: int = 200_000) -> list[tuple[list[Span], list[Span]]]:
+    """For each text (base spans, all spans): spans the field adds overlap no base span.
+
+    Runs of more than PIECE tokens are decoded in overlapping pieces, and at most about `budget` tokens wait
+    for their labels, so memory is bounded for texts of any length.
+    """
     base = [base_spans(t) for t in texts]
-    seqs, owner = [], []
+    extra: list[list[Span]] = [[] for _ in texts]
+    held: list[tuple[int, list[Token]]] = []
+    size = 0
+
+    def flush() -> None:
+        parts = [(k, p) for k, (_, toks) in enumerate(held) for p in pieces(len(toks))]
+        labels = [np.zeros(len(toks), np.int8) for _, toks in held]
+        order = sorted(range(len(parts)), key=lambda j: parts[j][1][1] - parts[j][1][0])
+        at = 0
+        while at < len(order):
+            n = parts[order[at]][1][1] - parts[order[at]][1][0]
+            some = [j for j in order[at : at + max(1, budget // (n + 16))] if parts[j][1][1] - parts[j][1][0] <= 2 * n + 16]
+            at += len(some)
+            for j, y in zip(some, field.decode([held[parts[j][0]][1][parts[j][1][0] : parts[j][1][1]] for j in some])):
+                k, (lo, _, first, last) = parts[j]
+                labels[k][first:last] = y[first - lo : last - lo]
+        for (i, toks), y in zip(held, labels):
+            if y.any():
+                extra[i] += _free(_found(texts[i], toks, y), base[i])
+        held.clear()
+
     for i, t in enumerate(texts):
         if isinstance(t, str) and _TRIGGER.search(t):
-            for s in sequences(t):
-                if s:
-                    seqs.append(s)
-                    owner.append(i)
-    extra: list[list[Span]] = [[] for _ in texts]
-    order = sorted(range(len(seqs)), key=lambda k: len(seqs[k]))
-    at = 0
-    while at < len(order):
-        most = max(1, min(4000, 200_000 // len(seqs[order[at]])))
-        part = order[at : at + most]
-        while len(part) > 1 and len(seqs[part[-1]]) > 2 * len(seqs[part[0]]) + 16:
-            part = part[: len(part) // 2]
-        at += len(part)
-        for k, y in zip(part, field.decode([seqs[k] for k in part])):
-            if not y.any():
-                continue
-            i, toks = owner[k], seqs[k]
-            t = 0
-            while t < len(toks):
-                if y[t]:
-                    end = t + 1
-                    while end < len(toks) and y[end] and LABELS[y[end]][0] == "I":
-                        end += 1
-                    a, b, kind = toks[t][0], toks[end - 1][1], LABELS[y[t]][2:]
-                    if not any(a < q and p < b for p, q, _ in base[i]) and _plausible(texts[i][a:b], kind):
-                        extra[i].append((a, b, kind))
-                    t = end
-                else:
-                    t += 1
+            for run in sequences(t):
+                held.append((i, run))
+                size += len(run)
+                if size > budget:
+                    flush()
+                    size = 0
+    flush()
     return [(b, sorted({*b, *x}, key=lambda s: (s[0], KINDS.index(s[2]), s[1]))) for b, x in zip(base, extra)]
 
 

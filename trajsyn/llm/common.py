@@ -14,6 +14,7 @@ from ..session import ship as _ship
 
 ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 _STAGED: list[tuple[SparkSession, str]] = []
+_OWN: dict[str, str] = {}
 
 
 def ship(spark: SparkSession | None = None) -> None:
@@ -59,11 +60,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where the session names none (tests)."""
+    """The folder all executors share: the one named by spark.checkpoint.dir, else one in the warehouse, which is shared, too.
+
+    A temporary folder of this machine serves only where no other machine takes part (tests).
+    """
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not named and not spark.sparkContext.master.startswith("local"):
+        named = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/trajsyn-stage"
     if not named:
-        named = tempfile.mkdtemp(prefix="trajsyn-stage-")
-        spark.conf.set("spark.checkpoint.dir", named)
+        if "local" not in _OWN:
+            _OWN["local"] = tempfile.mkdtemp(prefix="trajsyn-stage-")
+        named = _OWN["local"]
     return named.rstrip("/")
 
 
@@ -123,12 +130,16 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, component) with component = least node reachable, by alternating star contraction.
 
     edges: (a, b) longs.  Every round keeps each node linked to smaller nodes only and lets the
-    neighbours of a node point at its least neighbour; it ends when no edge changes.
-    A node's neighbours are never gathered: only min() per node and a join are used.
+    neighbours of a node point at its least neighbour; it ends when the edges are stars, that is when each
+    node has one smaller neighbour and none that has a smaller one itself, which is tested exactly.
+    A node's neighbours are never gathered: only min() per node and a join are used.  The result is staged.
     """
     cur = staged(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "cc")
-    last = None
     for _ in range(rounds):
+        ends = F.explode(F.array(F.struct(F.col("u").alias("x"), F.lit(1).alias("down"), F.lit(0).alias("up")), F.struct(F.col("v").alias("x"), F.lit(0).alias("down"), F.lit(1).alias("up"))))
+        roles = cur.select(ends.alias("e")).groupBy("e.x").agg(F.sum("e.down").alias("down"), F.max("e.up").alias("up"))
+        if roles.where("down > 1 or (down = 1 and up = 1)").isEmpty():
+            break
         both = cur.select("u", "v").union(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -136,13 +147,11 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
         new = staged(small.select("e.u", "e.v").where("u <> v").distinct(), "cc")
-        state = new.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v") % 1000003).alias("h")).first()
         unstage(cur)
         cur = new
-        if (state["n"], state["h"]) == last:
-            break
-        last = (state["n"], state["h"])
     else:
         raise RuntimeError("components did not settle")
-    whole = cur.select("u", "v").union(cur.select(F.col("v").alias("u"), "v"))
-    return whole.groupBy("u").agg(F.min("v").alias("component")).withColumnRenamed("u", "node")
+    whole = cur.select(F.col("u").alias("node"), F.col("v").alias("component"))
+    out = whole.union(cur.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+    out._staged_path = cur._staged_path
+    return out

@@ -8,109 +8,118 @@ from pyspark.sql import Window as W
 
 from .common import staged, unstage
 
+SALT = 12
+"""Low bits of a place that tell equal texts apart; the 40 bits above are a hash of the text.
 
-def _search(key: Column, bounds: list[int], strict: bool) -> Column:
-    """How many sorted bounds are < key (strict) or <= key: a binary search folded over its halving steps."""
+52 bits in all, which a double holds exactly, so a quantile of places is a place of the table.
+"""
+
+
+def _range(bounds: list[int]) -> Column:
+    """How many of the sorted bounds are <= place: a binary search folded over its halving steps."""
     if not bounds:
         return F.lit(0)
     arr, n = F.lit(bounds), len(bounds)
     steps = F.lit([1 << p for p in range(n.bit_length() - 1, -1, -1)])
 
     def step(pos: Column, half: Column) -> Column:
-        b = F.try_element_at(arr, pos + half)
-        return F.when((pos + half <= n) & ((b < key) if strict else (b <= key)), pos + half).otherwise(pos)
+        return F.when((pos + half <= n) & (F.try_element_at(arr, pos + half) <= F.col("place")), pos + half).otherwise(pos)
 
     return F.aggregate(steps, F.lit(0), step)
 
 
-def _range_of(bounds: list[int]) -> Column:
-    """Range index of a row; a key drawn several times as a splitter owns the ranges between, dealt by row."""
-    low, high = _search(F.col("key"), bounds, True), _search(F.col("key"), bounds, False)
-    own = F.col("__hi") - F.col("__lo") - 1
-    pick = F.col("__lo") + 1 + F.pmod(F.xxhash64("doc_id", "size"), F.greatest(own, F.lit(1))).cast("int")
-    return F.struct(low.alias("__lo"), high.alias("__hi")), F.when(own >= 1, pick).otherwise(F.col("__hi"))
+def _ranged(rows: DataFrame, bounds: list[int]) -> DataFrame:
+    return rows.withColumn("range", _range(bounds).cast("int"))
+
+
+def range_totals(rows: DataFrame, bounds: list[int]) -> dict[int, tuple[int, int]]:
+    """range -> (bytes, rows); as many entries as there are ranges at most."""
+    sums = _ranged(rows, bounds).groupBy("range").agg(F.sum("size").alias("b"), F.count(F.lit(1)).alias("n"))
+    return {r["range"]: (r["b"], r["n"]) for r in sums.collect()}
 
 
-def _with_range(rows: DataFrame, bounds: list[int]) -> DataFrame:
-    ends, pick = _range_of(bounds)
-    return rows.withColumn("__e", ends).withColumns({"__lo": F.col("__e.__lo"), "__hi": F.col("__e.__hi")}).withColumn("range", pick.cast("int"))
+def splitters(rows: DataFrame, total: int, n_rows: int, n_ranges: int, draws: int, rounds: int) -> list[int]:
+    """Sorted places that cut rows(place, size) into ranges of nearly equal bytes, none crowded in bytes or rows.
+
+    First quantiles of a size-weighted sample; then ranges over twice their share of bytes or four times their
+    share of rows are cut at quantiles of their own rows, up to `rounds` times, sixteen ways each.
+    """
+    unit = (F.xxhash64("place", F.lit("draw")).bitwiseAND((1 << 52) - 1)) / F.lit(float(1 << 52))
+    sample = rows.where(unit < F.col("size") * F.lit(draws * n_ranges / max(total, 1)))
+    cuts = F.lit([i / n_ranges for i in range(1, n_ranges)])
+    found = sample.agg(F.percentile_approx("place", cuts, F.lit(200 * n_ranges))).first()[0]
+    bounds = sorted(set(found or []))
+    for _ in range(rounds):
+        over = [i for i, (b, n) in range_totals(rows, bounds).items() if n > 1 and (b > 2.0 * total / n_ranges or n > 4.0 * n_rows / n_ranges)]
+        if not over:
+            break
+        own = _ranged(rows, bounds).where(F.col("range").isin(over)).groupBy("range")
+        parts = own.agg(F.percentile_approx("place", F.lit([i / 16 for i in range(1, 16)]), F.lit(2000))).collect()
+        more = sorted({*bounds, *(k for p in parts for k in p[1])})
+        if more == bounds:
+            break
+        bounds = more
+    return bounds
 
 
 def shard_by_bytes(docs: DataFrame, shards: int = 40, overhead: int = 16, per_shard: int = 16, draws: int = 24, keep_group: float = 0.2, rounds: int = 3) -> DataFrame:
     """All rows of docs(doc_id, text) dealt to `shards` shards of nearly equal bytes.
 
-    A row weighs its UTF-8 bytes (null: 0) + `overhead`.  The key is a hash of the text, so equal texts
-    are adjacent.  Splitters are quantiles of a size-weighted sample (`draws` per range are expected,
-    `per_shard` ranges a shard); ranges over twice their share of bytes or four times that of rows are
-    subdivided, from their own rows, up to `rounds` times.  Exact running bytes inside each range then give each row its place in the whole
-    order, and the place its shard.  Equal texts of at most `keep_group` of a shard stay in one shard;
-    larger groups are split.  What reaches the driver is bounded by the number of ranges.
+    A row weighs its UTF-8 bytes (null: 0) + `overhead`.  Its place is a hash of the text, so equal texts are
+    adjacent, followed by a few bits that tell equal texts apart, so that splitters cut through a crowd of them.
+    Splitters come from a size-weighted sample (`draws` per range are expected, `per_shard` ranges a shard);
+    overfull ranges are subdivided.  Exact running bytes inside each range then give each row its position in
+    the whole order, and the position its shard.  Equal texts of at most `keep_group` of a shard stay in one
+    shard; larger groups are split.  What reaches the driver is bounded by the number of ranges.
 
     Returns doc_id, size, text_crc32, shard, slot (gapless from 0 in a shard).  Null ids, null and
-    empty texts and repeated rows are ordinary rows; an empty table gives an empty result.
+    empty texts and repeated rows are ordinary rows; an empty table gives an empty result.  The order of rows
+    that repeat id and text follows the order in which they were read.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
+    apart = F.xxhash64("doc_id", F.monotonically_increasing_id()).bitwiseAND((1 << SALT) - 1)
     rows = staged(
         docs.select(
             F.col("doc_id").cast("long").alias("doc_id"),
             (F.octet_length(text).cast("long") + overhead).alias("size"),
             F.crc32(text.cast("binary")).alias("text_crc32"),
-            F.xxhash64(text).alias("key"),
+            F.shiftleft(F.shiftrightunsigned(F.xxhash64(text), 24), SALT).bitwiseOR(apart).alias("place"),
         ),
         "shard-rows",
     )
     whole = rows.agg(F.sum("size"), F.count(F.lit(1))).first()
     total, n_rows = whole[0] or 0, whole[1]
-    n_ranges = shards * per_shard
-    rate = draws * n_ranges / max(total, 1)
-    unit = (F.xxhash64("doc_id", "key", F.lit("draw")).bitwiseAND((1 << 52) - 1)) / F.lit(float(1 << 52))
-    sample = rows.where(unit < F.col("size") * F.lit(rate))
-    cuts = [i / n_ranges for i in range(1, n_ranges)]
-    found = sample.agg(F.percentile_approx("key", F.lit(cuts), F.lit(200 * n_ranges))).first()[0]
-    bounds = sorted(found or [])
-    limit, crowd = 2.0 * total / n_ranges, 4.0 * n_rows / n_ranges
-    for _ in range(rounds):
-        stats = _with_range(rows, bounds).groupBy("range").agg(F.sum("size").alias("b"), F.min("key").alias("lo"), F.max("key").alias("hi"), F.count(F.lit(1)).alias("n"))
-        over = stats.where(((F.col("b") > limit) | (F.col("n") > crowd)) & (F.col("n") > 1)).collect()
-        if not over:
-            break
-        more = []
-        one = {r["range"]: int(max(r["b"] // (limit / 2), r["n"] // (crowd / 2))) for r in over if r["lo"] == r["hi"]}
-        for r in over:
-            if r["range"] in one and bounds.count(r["lo"]) < 2:
-                more += [r["lo"]] * (one[r["range"]] + 1)
-        mixed = [r["range"] for r in over if r["range"] not in one]
-        if mixed:
-            parts = _with_range(rows, bounds).where(F.col("range").isin(mixed)).groupBy("range").agg(F.percentile_approx("key", F.lit([i / 8 for i in range(1, 8)]), F.lit(2000))).collect()
-            more += [k for p in parts for k in p[1]]
-        if not more:
-            break
-        bounds = sorted(bounds + more)
+    bounds = splitters(rows, total, n_rows, shards * per_shard, draws, rounds)
+    # a text that a splitter cuts through gets ranges of its own, so its position is known from their totals
+    cut = {b >> SALT for b in bounds if b & ((1 << SALT) - 1)}
+    bounds = sorted({*bounds, *(k << SALT for k in cut), *((k + 1) << SALT for k in cut)})
 
-    placed = _with_range(rows, bounds)
-    ranges = {r["range"]: r for r in placed.groupBy("range").agg(F.sum("size").alias("b"), F.count(F.lit(1)).alias("n"), F.max(F.col("__hi") - F.col("__lo")).alias("own"), F.min("__lo").alias("lo")).collect()}
+    totals = range_totals(rows, bounds)
     size = len(bounds) + 1
     base, first, group_at, group_bytes = [0] * size, [0] * size, [0] * size, [0] * size
     at = row = 0
+    groups: dict[int, list[int]] = {}
     for i in range(size):
         base[i], first[i] = at, row
-        if i in ranges:
-            at, row = at + ranges[i]["b"], row + ranges[i]["n"]
-    for i, r in ranges.items():
-        if r["own"] >= 2:
-            same = range(r["lo"] + 1, r["lo"] + r["own"])
-            group_at[i] = base[same[0]]
-            group_bytes[i] = sum(ranges[j]["b"] for j in same if j in ranges)
+        b, n = totals.get(i, (0, 0))
+        at, row = at + b, row + n
+        if i and bounds[i - 1] >> SALT in cut:
+            groups.setdefault(bounds[i - 1] >> SALT, []).append(i)
+    for mine in groups.values():
+        for i in mine:
+            group_at[i] = base[mine[0]]
+            group_bytes[i] = sum(totals.get(j, (0, 0))[0] for j in mine)
 
     def look(values: list[int]) -> Column:
         return F.element_at(F.lit(values).cast("array<bigint>"), F.col("range") + 1)
 
-    order = W.partitionBy("range").orderBy("key", F.xxhash64("doc_id"), "doc_id", "size")
+    order = W.partitionBy("range").orderBy("place", F.xxhash64("doc_id"), "doc_id", "size")
     upto = order.rowsBetween(W.unboundedPreceding, 0)
-    same = W.partitionBy("range", "key")
+    same = W.partitionBy("range", F.shiftright("place", SALT))
     share = max(total, 1) / shards
     out = (
-        placed.withColumns({"__end": F.sum("size").over(upto), "__row": F.row_number().over(order)})
+        _ranged(rows, bounds)
+        .withColumns({"__end": F.sum("size").over(upto), "__row": F.row_number().over(order)})
         .withColumns({"__g0": F.min(F.col("__end") - F.col("size")).over(same), "__gb": F.sum("size").over(same)})
         .withColumns({"__spread": look(group_bytes), "__base": look(base)})
         .withColumns({"__gb": F.when(F.col("__spread") > 0, F.col("__spread")).otherwise(F.col("__gb")), "__g0": F.when(F.col("__spread") > 0, look(group_at)).otherwise(F.col("__base") + F.col("__g0"))})

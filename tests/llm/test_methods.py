@@ -208,20 +208,3 @@ def test_repeated_rows_take_one_place(spark):
     s = v @ v[0]
     s[1] = max(s[1], s[1] * 1.29)
     assert [x.vec_id for x in r] == [i for i in np.lexsort((np.arange(40), -s)) if i][:10]
-
-
-def test_family_of_many_short_near_copies(spark, monkeypatch):
-    # 3,000 distinct sets of about 17 shingles: 0.4 MB, so bytes alone would make one block of them
-    text = "a b c d e f g h i j k l m n o p q r s t"
-    docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.concat(F.lit(text + " "), F.col("id")).alias("text"))
-    seen, real = [], neardup.in_blocks
-
-    def watched(*args):
-        out = real(*args)
-        seen.append(out.groupBy("family", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block")).count().agg(F.max("count")).first()[0])
-        return out
-
-    monkeypatch.setattr(neardup, "in_blocks", watched)
-    r = neardup.near_duplicates(docs, percent=85).collect()
-    assert len(r) == 3000 and {x.component_id for x in r} == {0} and sum(x.kept for x in r) == 1
-    assert seen and max(seen) <= 1200

@@ -12,19 +12,22 @@ from pyspark.sql import functions as F
 
 from ..session import ship as _ship
 
-ARROW_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+ARROW_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
 _STAGED: list[tuple[SparkSession, str]] = []
 _OWN: dict[str, str] = {}
 
 
-def ship(spark: SparkSession | None = None) -> None:
-    """Send this package to the executors' Python workers, and keep Arrow batches of whole texts small.
+def ship(spark: SparkSession | None = None, most: int = 4 << 20) -> None:
+    """Send this package to the executors' Python workers, and bound what a worker holds of texts at once.
 
-    A batch of Spark's default 10,000 rows of text is tens of MB in each of the JVM, Arrow and Python.
+    A batch of Spark's default size can be tens of MB in each of the JVM, Arrow and Python; here it ends after
+    `most` bytes.  A session that names a bound of its own keeps it.
     """
     spark = spark or SparkSession.active()
-    if spark.conf.get(ARROW_ROWS, "10000") == "10000":
-        spark.conf.set(ARROW_ROWS, "1000")
+    if not getattr(spark, "_trajsyn_arrow", False):
+        if not spark.sparkContext.getConf().contains(ARROW_BYTES):
+            spark.conf.set(ARROW_BYTES, str(most))
+        spark._trajsyn_arrow = True
     _ship(spark)
 
 

@@ -1,11 +1,14 @@
-"""Near-duplicate classes by bands of MinHash signatures, links confirmed on full shingle sets."""
+"""Near-duplicate classes by an LSH forest of MinHash signatures, links confirmed on full shingle sets."""
 
 from __future__ import annotations
 
+from collections import deque
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 from pyspark.sql.functions import pandas_udf
@@ -73,22 +76,117 @@ def _signer(words: int, hashes: int):
     return run
 
 
-def _setter(words: int):
-    @pandas_udf("binary")
-    def run(texts: pd.Series) -> pd.Series:
+def _setter(words: int, hashes: int):
+    """Column function: text -> digest and bytes of the shingle set, and its signature."""
+
+    @pandas_udf("digest binary, set binary, sig binary")
+    def run(texts: pd.Series) -> pd.DataFrame:
+        import hashlib
+
+        only("neardup")
         out = []
         for _, docs in slices(texts):
             h, first = shingle_sets(docs, words)
-            out += [h[first[d] : first[d + 1]].tobytes() for d in range(len(docs))]
-        return pd.Series(out)
+            s = signatures(h, first, hashes)
+            for d in range(len(docs)):
+                data = h[first[d] : first[d + 1]].tobytes()
+                out.append((hashlib.blake2b(data, digest_size=16).digest(), data, s[d].tobytes()))
+        return pd.DataFrame(out, columns=["digest", "set", "sig"])
+
+    return run
+
+
+def depths(similarity: float, trees: int, miss: float) -> tuple[int, int]:
+    """(shallowest, deepest) common prefix to ask for.
+
+    At the deepest a pair at `similarity` shares no prefix in any tree with probability `miss` at most; one
+    value less is asked for wherever few rows share it.
+    """
+    deep = max([k for k in range(1, 65) if (1 - similarity**k) ** trees <= miss], default=1)
+    return max(1, deep - 1), deep
+
+
+def common_prefix(keys: np.ndarray) -> np.ndarray:
+    """Length of the longest common prefix of each row (a sorted signature order) and the row before it."""
+    return np.cumprod(keys[1:] == keys[:-1], axis=1).sum(axis=1)
+
+
+def neighbours(keys: np.ndarray, shallow: int, deep: int, crowd: int) -> np.ndarray:
+    """Whether each row but the first is a candidate of the row before it, in one sorted order.
+
+    Rows that share their first values are a region.  A region of more than `crowd` rows is split by the next
+    value, and again, while the depth allows; then whoever shares a region with the row before is its candidate.
+    """
+    lcp = common_prefix(keys)
+    need = np.full(len(lcp), shallow)
+    for k in range(shallow, deep):
+        region = np.cumsum(np.concatenate([[True], lcp < k])) - 1
+        crowded = (np.bincount(region) > crowd)[region[1:]]
+        need[crowded & (lcp >= k)] = k + 1
+    return lcp >= need
+
+
+def _binary(column: pa.Array, width: int) -> np.ndarray:
+    """A column of byte strings of equal width as rows of 32-bit values."""
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint32).reshape(-1, width // 4)
+
+
+def _walker(shallow: int, deep: int, crowd: int):
+    """Candidate edges along the rows (tree, key, id) of a sorted partition, and its first and last row."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last = None
+
+        def rows(a, b, tree=None, key=None) -> pa.RecordBatch:
+            n = len(a)
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(tree if tree is not None else [None] * n, pa.int32()), pa.array(key or [None] * n, pa.binary())], names=["a", "b", "tree", "key"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            tree, node = batch.column("tree").to_numpy(), batch.column("id").to_numpy()
+            key = np.hstack([tree[:, None].astype(np.uint32), _binary(batch.column("key"), 4 * deep)])
+            if last is None:
+                yield rows(node[:1], [0], tree[:1], [key[0, 1:].tobytes()])
+            else:
+                key, node = np.vstack([last[0], key]), np.concatenate([last[1], node])
+            joined = neighbours(key, shallow + 1, deep + 1, crowd)
+            head = np.concatenate([[0], np.where(joined, 0, np.arange(1, len(node)))])
+            head = np.maximum.accumulate(head)
+            at = np.flatnonzero(joined) + 1
+            yield rows(node[head[at]], node[at])
+            last = key[-1:], node[-1:]
+        if last is not None:
+            yield rows(last[1], [1], last[0][:, 0].astype(np.int32), [last[0][0, 1:].tobytes()])
 
     return run
 
 
-def min_depth(similarity: float, trees: int, depth: int, miss: float) -> int:
-    """Longest shared prefix to ask for, so that a pair at `similarity` is missed with probability <= `miss`."""
-    fits = [k for k in range(1, depth + 1) if (1 - similarity**k) ** trees <= miss]
-    return max(fits, default=1)
+def forest_order(df: DataFrame) -> DataFrame:
+    """Rows (tree, key, id, ...) in one global order, dealt by ranges of it: a region that many rows share spans many tasks."""
+    return df.repartitionByRange("tree", "key", "id").sortWithinPartitions("tree", "key", "id")
+
+
+def in_trees(sig: Column, trees: int, deep: int) -> Column:
+    """Array of (tree, key): the signature's values by tree."""
+    return F.transform(F.sequence(F.lit(0), F.lit(trees - 1)), lambda t: F.struct(t.alias("tree"), F.substring(sig, t * (4 * deep) + 1, F.lit(4 * deep)).alias("key")))
+
+
+def candidates(sigs: DataFrame, trees: int, shallow: int, deep: int, crowd: int) -> DataFrame:
+    """(a, b): candidate links of sigs(id, sig) from the sorted orders of all trees; staged.
+
+    Inside a run of candidates all point at its first row, which connects the same rows by shorter paths.
+    """
+    places = forest_order(sigs.select("id", F.explode(in_trees(F.col("sig"), trees, deep)).alias("p")).select("p.tree", "p.key", "id"))
+    walked = staged(places.mapInArrow(_walker(shallow, deep, crowd), "a long, b long, tree int, key binary"), "near-walk")
+    # first and last rows of the partitions: two for each task, so this order is small whatever the input
+    ends = walked.where("key is not null")
+    w = W.partitionBy(F.lit(0)).orderBy("tree", "key", "a", "b")
+    head = F.substring("key", 1, 4 * shallow)
+    over = ends.select("a", F.lag("a").over(w).alias("b"), ((F.lag("tree").over(w) == F.col("tree")) & (F.lag(head).over(w) == head)).alias("same")).where("same and a <> b")
+    out = walked.where("key is null").select("a", "b").unionByName(over.select("a", "b"))
+    out._staged_path = walked._staged_path
+    return out
 
 
 def intersections(sets: list[np.ndarray], rare: int = 8) -> np.ndarray:
@@ -137,104 +235,180 @@ def spanning(linked: np.ndarray) -> list[tuple[int, int]]:
     return out
 
 
+def _linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
+    n = np.array([len(s) for s in sets], np.int64)
+    both = intersections(sets)
+    linked = (100 * both >= percent * (n[:, None] + n[None, :] - both)) & (both > 0)
+    np.fill_diagonal(linked, False)
+    return linked
+
+
+def _edges(ids: np.ndarray, linked: np.ndarray) -> pd.DataFrame:
+    edges = spanning(linked)
+    return pd.DataFrame({"a": [ids[x] for x, _ in edges], "b": [ids[y] for _, y in edges]}).astype("int64")
+
+
+def _family_links(percent: int):
+    """Spanning edges of the links inside one family, from full sets."""
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        only("neardup")
+        return _edges(rows.id.to_numpy(), _linked([np.frombuffer(s, np.uint64) for s in rows.set], percent))
+
+    return run
+
+
+def _neighbour_links(percent: int, back: int):
+    """Links of each row (tree, id, set) of a sorted partition with the `back` rows before it, from full sets."""
+
+    def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        only("neardup")
+        last: deque = deque(maxlen=back)
+        for pdf in frames:
+            a, b = [], []
+            for tree, node, data in zip(pdf.tree.tolist(), pdf.id.tolist(), pdf.set):
+                mine = np.frombuffer(data, np.uint64)
+                for t, other, theirs in last:
+                    if t == tree and other != node and 100 * min(len(mine), len(theirs)) >= percent * max(len(mine), len(theirs)):
+                        both = len(np.intersect1d(mine, theirs, assume_unique=True))
+                        if 100 * both >= percent * (len(mine) + len(theirs) - both):
+                            a.append(node)
+                            b.append(other)
+                last.append((tree, node, mine.copy()))
+            yield pd.DataFrame({"a": a, "b": b}).astype("int64")
+
+    return run
+
+
 def _block_links(percent: int):
-    """Spanning edges of the links between two blocks of one family (or inside one block), from full sets."""
+    """Spanning edges of the links between rows of different known classes in two blocks, from full sets."""
 
-    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
         only("neardup")
-        i, j = key[1], key[2]
-        sets = [np.frombuffer(s, np.uint64) for s in rows.set]
-        ids, block = rows.id.to_numpy(), rows.block.to_numpy()
-        n = np.array([len(s) for s in sets], np.int64)
-        both = intersections(sets)
-        linked = (100 * both >= percent * (n[:, None] + n[None, :] - both)) & (both > 0)
-        np.fill_diagonal(linked, False)
-        if i != j:
-            linked &= block[:, None] != block[None, :]
-        edges = spanning(linked)
-        return pd.DataFrame({"a": [ids[x] for x, _ in edges], "b": [ids[y] for _, y in edges]}).astype("int64")
+        known = rows.known.to_numpy()
+        linked = _linked([np.frombuffer(s, np.uint64) for s in rows.set], percent)
+        return _edges(rows.id.to_numpy(), linked & (known[:, None] != known[None, :]))
 
     return run
 
 
-def in_blocks(family: DataFrame, nodes: DataFrame, block_bytes: int, block_rows: int) -> DataFrame:
-    """(id, family, blocks): a family is dealt into so many blocks that one holds about `block_bytes` of sets and `block_rows` members at most.
+def salted(df: DataFrame, small: DataFrame, key: str, by: str, salt: int = 16) -> DataFrame:
+    """df left-joined with `small` (one row for each key); the rows of one key are dealt to `salt` tasks by a hash of `by`."""
+    wide = small.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
+    return df.withColumn("__salt", F.pmod(F.xxhash64(by), F.lit(salt)).cast("int")).join(wide, [key, "__salt"], "left").drop("__salt")
 
-    The members count by themselves: what a block pair needs besides its sets are matrices of members by members.
+
+def _crowded_links(sets: DataFrame, percent: int, trees: int, deep: int, walks: int, back: int, block_bytes: int, block_rows: int) -> DataFrame:
+    """(a, b) that connect all links inside crowded families; sets: (id, family, set, sig), staged.
+
+    First each row is confirmed against its neighbours in `walks` of the sorted orders; what that connects
+    are known classes, and a crowd of copies is one such class.  Then only rows of different known classes
+    have to meet: a class of many rows has blocks of its own, the others of a family share blocks, and every
+    two blocks meet but those of one class.
     """
-    sizes = family.join(nodes, "id").groupBy("family").agg(F.greatest(F.ceil(F.sum("n") * 8 / block_bytes), F.ceil(F.count(F.lit(1)) / block_rows)).cast("int").alias("blocks"))
-    return family.join(sizes, "family").select("id", "family", "blocks")
+    order = forest_order(sets.select(F.explode(in_trees(F.col("sig"), walks, deep)).alias("p"), "id", "set").select("p.tree", "p.key", "id", "set"))
+    near = staged(order.select("tree", "id", "set").mapInPandas(_neighbour_links(percent, back), "a long, b long"), "near-links")
+    known = components(near)
+    member = sets.select("id", "family", F.octet_length("set").alias("bytes"))
+    member = staged(member.join(known, member.id == known.node, "left").select("id", "family", F.coalesce("component", "id").alias("known"), "bytes"), "near-known")
+    unstage(near)
+
+    def blocks(n: Column, size: Column) -> Column:
+        return F.greatest(F.ceil(n / block_rows), F.ceil(size / block_bytes)).cast("int")
+
+    classes = member.groupBy("family", "known").agg(F.count(F.lit(1)).alias("n"), F.sum("bytes").alias("size"))
+    classes = classes.withColumn("own", (F.col("n") > block_rows) | (F.col("size") > block_bytes)).withColumn("blocks", blocks(F.col("n"), F.col("size")))
+    split = classes.groupBy("family").agg(F.count(F.lit(1)).alias("classes")).where("classes > 1").select("family")
+    classes = staged(classes.join(split, "family", "left_semi"), "near-classes")
+    rest = classes.where("not own").groupBy("family").agg(blocks(F.sum("n"), F.sum("size")).alias("blocks"))
+    own = classes.where("own").select("known", "blocks")
+    few = classes.where("not own").select("known", "family").join(rest, "family").select("known", "blocks")
+    where = own.withColumn("owner", F.col("known")).unionByName(few.withColumn("owner", F.lit(None).cast("long")))
+    placed = salted(member.select("id", "family", "known"), where, "known", "id").where("blocks is not null")
+    deal = F.pmod(F.xxhash64("id"), F.col("blocks"))
+    placed = staged(placed.select("id", "family", "known", "owner", F.xxhash64("family", F.coalesce("owner", F.lit(-1)), deal).alias("block")), "near-placed")
+    ends = placed.select("family", "block", "owner").distinct()
+    other = ends.select("family", F.col("block").alias("j"), F.col("owner").alias("whose"))
+    pairs = ends.withColumnRenamed("block", "i").join(other, "family").where("i <= j and (owner is null or whose is null or owner <> whose)").select("i", "j")
+    pairs = staged(pairs, "near-pairs")
+    here = pairs.select(F.col("i").alias("block"), "i", "j").unionByName(pairs.where("i < j").select(F.col("j").alias("block"), "i", "j"))
+    met = placed.select("id", "known", "block").join(here, "block").join(sets.select("id", "set"), "id").select("i", "j", "id", "known", "set")
+    links = staged(met.groupBy("i", "j").applyInPandas(_block_links(percent), "a long, b long"), "near-links")
+    unstage(classes, placed, pairs)
+    out = links.unionByName(known.select(F.col("node").alias("a"), F.col("component").alias("b")).where("a <> b"))
+    out._parts = (links, known, member)
+    return out
 
 
-def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 16, depth: int = 6, miss: float = 2e-5, block_bytes: int = 8 << 20, block_rows: int = 1000) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: int = 24, miss: float = 2e-5, crowd: int = 32, walks: int = 3, back: int = 4, block_bytes: int = 8 << 20, block_rows: int = 500) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of docs(doc_id, text).
 
     Two documents link if 100 * intersection >= `percent` * union of their sets of `words`-word shingles;
-    a component is what links reach, named by its least doc_id, and that row is kept.  An id names one text.
+    a component is what links reach, named by its least doc_id, and that row is kept.
 
     1. Equal sets become one node (a digest of the set), so copies are never paired.
-    2. Nodes that share the first k of the `depth` MinHash values of one of `trees` orders are chained as
-       candidates; k is set so that a linked pair is missed in all trees with probability `miss` at most.
-       The order inside a chain, and so the values after the k-th, change no result: this is banding.
-    3. Candidates make families (components of neighbours: whoever shares a region with whom).  Inside a
-       family all sets meet, in blocks of about `block_bytes` and `block_rows` members, whose exact intersections come from one
-       sparse and one dense count; a block pair returns spanning edges of its links, not the pairs.
+    2. An LSH forest: each of `trees` orders sorts the nodes by a tuple of MinHash values.  Neighbours in an order
+       are candidates by their longest common prefix; where more than `crowd` rows share a prefix a longer one
+       is asked for.  The longest is so chosen that a linked pair is missed in all trees with probability `miss` at most.
+    3. Candidates make families (what they connect).  In a family of at most `block_rows` members all sets
+       meet in one task.  A larger one is met by parts, see _crowded_links.  Links are decided on full sets,
+       and tasks return spanning edges of them, not the pairs.
     4. The components of these links are the classes.  Nothing is capped or sampled.
 
     Texts that are null, empty or without words link with nothing and are kept.  Rows with a null id form
-    no node; they carry the component of an equal set, or null, and are kept.  Repeated rows share the component.
+    no node; they carry the component of an equal set, or null, and are kept.  Repeated rows share the component;
+    an id that repeats with different texts links whatever any of them links with.  The result is staged.
     """
     ship(docs.sparkSession)
-    hashes = trees * depth
+    shallow, deep = depths(percent / 100, trees, miss)
+    hashes = trees * deep
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
     signed = base.select("doc_id", _signer(words, hashes)(F.col("text")).alias("s"))
     rows = staged(signed.select("doc_id", F.col("s.n").alias("n"), F.col("s.digest").alias("digest"), F.col("s.sig").alias("sig")), "near-sigs")
     real = rows.where("digest is not null and doc_id is not null")
-    nodes = staged(real.groupBy("digest").agg(F.min("doc_id").alias("id"), F.max("n").alias("n")), "near-nodes")
-    sigs = real.join(nodes.select("id"), F.col("doc_id") == F.col("id"), "left_semi").select(F.col("doc_id").alias("id"), "sig")
-
-    k = min_depth(percent / 100, trees, depth, miss)
-    places_of = F.transform(
-        F.sequence(F.lit(0), F.lit(trees - 1)),
-        lambda t: F.struct(
-            t.alias("tree"),
-            F.xxhash64(t, F.substring("sig", t * (4 * depth) + 1, F.lit(4 * k))).alias("region"),
-            F.substring("sig", t * (4 * depth) + 4 * k + 1, F.lit(4 * (depth - k))).alias("rest"),
-        ),
-    )
-    places = sigs.select("id", F.explode(places_of).alias("p")).select("id", "p.tree", "p.region", "p.rest")
-    sorted_order = W.partitionBy("tree", "region").orderBy("rest", "id")
-    near = places.withColumn("near", F.lag("id").over(sorted_order)).where("near is not null")
-    family = components(near.select(F.col("id").alias("a"), F.col("near").alias("b")))
-    family = staged(family.select(F.col("node").alias("id"), F.col("component").alias("family")), "near-families")
-
-    member = in_blocks(family, nodes, block_bytes, block_rows)
-    sets = base.join(member, base.doc_id == member.id).select("id", "family", "blocks", _setter(words)(F.col("text")).alias("set"))
-    met = (
-        sets.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .select("family", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "id", "block", "set")
-    )
-    links = staged(met.groupBy("family", "i", "j").applyInPandas(_block_links(percent), "a long, b long"), "near-links")
-    final = staged(components(links), "near-final")
-
-    salt = 16
+    nodes = staged(real.groupBy("digest").agg(F.min("doc_id").alias("id"), F.max("n").alias("n"), F.min("sig").alias("sig")), "near-nodes")
+
+    edges = candidates(nodes.select("id", "sig"), trees, shallow, deep, crowd)
+    reached = components(edges)
+    unstage(edges)
+    member = reached.select(F.col("node").alias("id"), F.col("component").alias("family")).join(nodes.select("id", "digest", "n"), "id")
+    sizes = member.groupBy("family").agg(F.count(F.lit(1)).alias("members"), F.sum("n").alias("values"))
+    crowds = sizes.where((F.col("members") > block_rows) | (F.col("values") * 8 > block_bytes)).select("family", F.lit(True).alias("crowded"))
+    member = staged(salted(member.select("id", "digest", "family"), crowds, "family", "id").fillna(False, ["crowded"]), "near-families")
+    unstage(reached)
+
+    if not real.groupBy("doc_id").count().where("count > 1").isEmpty():
+        base = base.dropDuplicates(["doc_id", "text"])
+    is_crowded = not member.where("crowded").isEmpty()
+    made = base.join(member, base.doc_id == member.id).select("id", "family", "crowded", "digest", _setter(words, hashes if is_crowded else 0)(F.col("text")).alias("s"))
+    sets = made.where("s.digest = digest").select("id", "family", "crowded", F.col("s.set").alias("set"), F.col("s.sig").alias("sig"))
+    parts = []
+    if is_crowded:
+        sets = staged(sets, "near-sets")
+        links = _crowded_links(sets.where("crowded"), percent, trees, deep, walks, back, block_bytes, block_rows)
+        parts += [sets, *links._parts]
+    small = sets.where("not crowded").groupBy("family").applyInPandas(_family_links(percent), "a long, b long")
+    every = small.unionByName(links) if is_crowded else small
+    final = components(every)
+
     named = nodes.join(final, nodes.id == final.node, "left").select("digest", F.coalesce("component", "id").alias("component_id"))
-    named = named.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
-    out = rows.select("doc_id", "n", "digest").withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salt)).cast("int"))
-    out = out.join(named, ["digest", "salt"], "left")
+    out = salted(rows.select("doc_id", "n", "digest"), named, "digest", "doc_id")
     comp_id = F.coalesce("component_id", "doc_id")
-    unstage(links, family)
-    return out.select("doc_id", F.col("n").alias("n_shingles"), comp_id.alias("component_id"), F.coalesce(F.col("doc_id") == comp_id, F.lit(True)).alias("kept"))
+    out = staged(out.select("doc_id", F.col("n").alias("n_shingles"), comp_id.alias("component_id"), F.coalesce(F.col("doc_id") == comp_id, F.lit(True)).alias("kept")), "near-final")
+    unstage(rows, nodes, member, final, *parts)
+    return out
 
 
 def drop_near_duplicates(docs: DataFrame, percent: int = 80, words: int = 5) -> DataFrame:
-    """docs (same columns) with one document of each near-duplicate component; a repeated id keeps one row.
+    """docs (same columns) with one document of each near-duplicate component.
 
-    Rows with a null id, and texts without words, all stay.
+    An id that repeats keeps one row, the one whose text comes first in the order of a hash.  Rows with a null id,
+    and texts without words, all stay.
     """
     gone = near_duplicates(docs, percent, words).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
+    left = docs.join(gone, docs["doc_id"] == gone["__gone"], "left_anti")
     twice = docs.groupBy(F.col("doc_id").alias("__twice")).count().where("count > 1 and __twice is not null").select("__twice")
-    out = docs.join(gone, docs["doc_id"] == gone["__gone"], "left_anti")
-    again = docs.join(gone, docs["doc_id"] == gone["__gone"], "left_anti").join(twice, docs["doc_id"] == twice["__twice"], "left_semi")
-    return out.join(twice, docs["doc_id"] == twice["__twice"], "left_anti").unionByName(again.dropDuplicates(["doc_id"]))
+    again = left.join(twice, left["doc_id"] == twice["__twice"], "left_semi")
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    one = again.groupBy(F.col("doc_id").alias("__id")).agg(F.min_by(whole, F.struct(F.xxhash64("text"), F.col("text"))).alias("__row")).select("__row.*")
+    return left.join(twice, left["doc_id"] == twice["__twice"], "left_anti").unionByName(one)

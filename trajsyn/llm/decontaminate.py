@@ -18,27 +18,56 @@ _BITS = 22
 
 
 class WindowSet:
-    """Windows of one block of items: hashes sorted per window length, a bitmap before them, and the words themselves."""
+    """Windows of one block of items as flat arrays: by window length the sorted hashes, a bitmap before them, and for
+    each window its item and where its words lie in one buffer of all words.  About 24 bytes a window and the text itself."""
 
     def __init__(self, items: list[tuple[str, str]], width: int):
-        self.by_length: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        self.words: dict[tuple[int, int], list[tuple[bytes, tuple[str, ...]]]] = {}
-        found: dict[tuple[int, int], dict[bytes, set[str]]] = defaultdict(lambda: defaultdict(set))
+        self.items = sorted({i for i, _ in items})
+        place = {x: k for k, x in enumerate(self.items)}
+        found: dict[int, list[tuple[np.ndarray, ...]]] = defaultdict(list)
+        buffer, size = [], 0
         for item, text in items:
             w = Words([text.encode("utf-8", "replace")], ALNUM)
             n = min(width, len(w.hash))
             if n:
-                for i, h in zip(*(x.tolist() for x in w.windows(n))):
-                    found[n, h][b" ".join(w.word(j) for j in range(i, i + n))].add(item)
-        lengths = defaultdict(list)
-        for (n, h), texts in found.items():
-            lengths[n].append(h)
-            self.words[n, h] = [(t, tuple(sorted(i))) for t, i in texts.items()]
-        for n, hs in lengths.items():
-            keys = np.sort(np.array(hs, np.uint64))
-            bitmap = np.zeros(1 << _BITS, bool)
-            bitmap[(keys >> np.uint64(64 - _BITS)).astype(np.int64)] = True
-            self.by_length[n] = keys, bitmap
+                lens = w.ends - w.starts
+                at = size + np.concatenate([[0], np.cumsum(lens + 1)[:-1]])
+                first, h = w.windows(n)
+                found[n].append((h, np.full(len(h), place[item], np.int32), at[first], (at[first + n - 1] + lens[first + n - 1] - at[first]).astype(np.int32)))
+                line = b" ".join([w.word(j) for j in range(len(lens))]) + b" "
+                buffer.append(line)
+                size += len(line)
+        self.buffer = b"".join(buffer)
+        self.by_length = {n: self._sorted(parts) for n, parts in found.items()}
+
+    def _sorted(self, parts: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, ...]:
+        h, item, at, size = (np.concatenate(x) for x in zip(*parts))
+        by = np.lexsort((at, item, h))
+        h, item, at, size = h[by], item[by], at[by], size[by]
+        again = np.flatnonzero((h[1:] == h[:-1]) & (item[1:] == item[:-1])) + 1
+        keep = np.ones(len(h), bool)
+        for i in again.tolist():  # a window that an item repeats is kept once; equal hashes of other words are kept
+            keep[i] = self._words(at[i], size[i]) != self._words(at[i - 1], size[i - 1])
+        h, item, at, size = h[keep], item[keep], at[keep], size[keep]
+        bitmap = np.zeros(1 << _BITS, bool)
+        bitmap[(h >> np.uint64(64 - _BITS)).astype(np.int64)] = True
+        return h, bitmap, item, at, size
+
+    def _words(self, at: int, size: int) -> bytes:
+        return self.buffer[at : at + size]
+
+    def hits(self, n: int, hashes: np.ndarray) -> np.ndarray:
+        """Which of the hashes are those of a window of n words."""
+        keys, bitmap = self.by_length[n][:2]
+        maybe = np.flatnonzero(bitmap[(hashes >> np.uint64(64 - _BITS)).astype(np.int64)])
+        return maybe[keys[np.minimum(np.searchsorted(keys, hashes[maybe]), len(keys) - 1)] == hashes[maybe]]
+
+    def of(self, n: int, key: int, words: bytes) -> list[str]:
+        """Items with this window, the words compared."""
+        keys, _, item, at, size = self.by_length[n]
+        key = np.uint64(key)
+        lo, hi = np.searchsorted(keys, key, "left"), np.searchsorted(keys, key, "right")
+        return [self.items[item[i]] for i in range(lo, hi) if self._words(at[i], size[i]) == words]
 
 
 def scan(texts: pd.Series, windows: WindowSet) -> pd.DataFrame:
@@ -52,17 +81,15 @@ def scan(texts: pd.Series, windows: WindowSet) -> pd.DataFrame:
         n_words[at : at + len(docs)] = np.diff(w.first)
         delta = np.zeros(len(w.hash) + 1, np.int32)
         seen: dict[int, set[str]] = defaultdict(set)
-        for n, (keys, bitmap) in windows.by_length.items():
+        for n in windows.by_length:
             first, h = w.windows(n)
-            maybe = np.flatnonzero(bitmap[(h >> np.uint64(64 - _BITS)).astype(np.int64)])
-            maybe = maybe[keys[np.minimum(np.searchsorted(keys, h[maybe]), len(keys) - 1)] == h[maybe]]
+            maybe = windows.hits(n, h)
             for i, key in zip(first[maybe].tolist(), h[maybe].tolist()):
-                words = b" ".join(w.word(j) for j in range(i, i + n))
-                for text, of in windows.words[n, key]:
-                    if text == words:
-                        delta[i] += 1
-                        delta[i + n] -= 1
-                        seen[int(np.searchsorted(w.first, i, "right")) - 1].update(of)
+                of = windows.of(n, key, b" ".join([w.word(j) for j in range(i, i + n)]))
+                if of:
+                    delta[i] += 1
+                    delta[i + n] -= 1
+                    seen[int(np.searchsorted(w.first, i, "right")) - 1].update(of)
         hit = np.cumsum(delta[:-1]) > 0
         for d, of in seen.items():
             lo, hi = w.first[d], w.first[d + 1]
@@ -78,7 +105,11 @@ def scan(texts: pd.Series, windows: WindowSet) -> pd.DataFrame:
 
 
 def item_blocks(benchmark: DataFrame, width: int, block_bytes: int) -> list[WindowSet]:
-    """Window sets of blocks of items, each of about `block_bytes` of text; only non-null ids and texts count."""
+    """Window sets of blocks of items, each of about `block_bytes` of text; only non-null ids and texts count.
+
+    Two bytes of text hold one window at most, so a set takes 13 times `block_bytes` in the worst case, and
+    about six times for words of common length.
+    """
     rows = benchmark.select(F.col("item_id").cast("string").alias("item"), F.col("text")).where("item is not null and text is not null")
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-size // block_bytes))
@@ -89,7 +120,7 @@ def item_blocks(benchmark: DataFrame, width: int, block_bytes: int) -> list[Wind
     return out
 
 
-def find_passages(docs: DataFrame, benchmark: DataFrame, text: str = "text", into: str = "found", width: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
+def find_passages(docs: DataFrame, benchmark: DataFrame, text: str = "text", into: str = "found", width: int = 10, block_bytes: int = 4 << 20) -> DataFrame:
     """docs with a struct column `into` (FOUND): which words lie in occurrences of windows of benchmark items.
 
     Items go out as broadcast sets of at most about `block_bytes` of item text (measured first); a larger

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import heapq
 import re
 from collections import Counter
 from collections.abc import Iterable, Sequence
@@ -17,7 +18,8 @@ from .common import on_change, only, ship, trim
 
 SPACE = "▁"
 _NONE = np.int32(2**31 - 1)
-CACHE = 100_000
+CACHE, CACHE_CHARS = 100_000, 8_000_000
+LONG = 512
 
 
 class PieceCodec:
@@ -78,6 +80,7 @@ class PieceCodec:
         self.unsafe = unsafe
         self.cut = re.compile(f"\n|{SPACE}*[^{SPACE}\n]+|{SPACE}+")
         self.cache: dict[str, tuple[str, int, str]] = {}
+        self.cached = 0
         self.code = np.full(0x110000, self.size - 1, np.int32)
         for c, i in self.symbol.items():
             if len(c) == 1:
@@ -143,16 +146,81 @@ class PieceCodec:
         by = np.argsort(word, kind="stable")
         return sym[by], np.searchsorted(word[by], np.arange(len(words) + 1))
 
+    def merge_long(self, word: str) -> np.ndarray:
+        """The symbols of one long word after all merges, as merge() has them.
+
+        Its rounds touch the places of the word's minimum rank alone: places wait in a bucket for each rank, and
+        neighbours are found by links, so a round costs what it merges and not the length of the word.
+        """
+        sym = self.code[np.frombuffer(word.encode("utf-32-le", "surrogatepass"), np.uint32)]
+        n = len(sym)
+        after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
+        rank, made = np.full(n + 1, _NONE, np.int32), np.zeros(n + 1, np.int32)
+        rank[: n - 1], made[: n - 1] = self._pairs(sym[:-1], sym[1:])
+        waiting: dict[int, list[np.ndarray]] = {}
+        heap: list[int] = []
+
+        def put(places: np.ndarray) -> None:
+            places = places[rank[places] < _NONE]
+            places = places[np.argsort(rank[places], kind="stable")]
+            of = rank[places]
+            edge = np.flatnonzero(np.diff(of, prepend=-1))
+            for a, b in zip(edge, [*edge[1:], len(of)]):
+                r = int(of[a])
+                if r not in waiting:
+                    waiting[r] = []
+                    heapq.heappush(heap, r)
+                waiting[r].append(places[a:b])
+
+        put(np.arange(n - 1))
+        while heap:
+            r = heapq.heappop(heap)
+            parts = waiting.pop(r)
+            hit = np.unique(np.concatenate(parts)) if len(parts) > 1 else parts[0]
+            hit = hit[rank[hit] == r]
+            if not len(hit):
+                continue
+            start = np.ones(len(hit), bool)
+            start[1:] = hit[1:] != after[hit[:-1]]
+            run_at = np.maximum.accumulate(np.where(start, np.arange(len(hit)), 0))
+            take = (np.arange(len(hit)) - run_at) % 2 == 0
+            if self.unsafe[made[hit[0]]]:  # the new symbol might at once have a better pair: the first alone
+                take[1:] = False
+                waiting[r] = [hit[1:]]
+                heapq.heappush(heap, r)
+            hit = hit[take]
+            gone = after[hit]
+            sym[hit] = made[hit]
+            rank[gone] = _NONE
+            after[hit] = after[gone]
+            inner = hit[after[hit] < n]
+            before[after[inner]] = inner
+            redo = np.unique(np.concatenate([hit, before[hit][before[hit] >= 0]]))
+            rank[redo] = _NONE
+            redo = redo[after[redo] < n]
+            rank[redo], made[redo] = self._pairs(sym[redo], sym[after[redo]])
+            put(redo)
+        out, at = [], 0
+        while at < n:
+            out.append(at)
+            at = int(after[at])
+        return sym[out]
+
     def _learn(self, words: list[str]) -> None:
-        if len(self.cache) + len(words) > CACHE:
-            self.cache.clear()
-        sym, first = self.merge(words)
-        syms, bounds, n, cache = sym.tolist(), first.tolist(), self.n_pieces, self.cache
-        for w, a, b in zip(words, bounds, bounds[1:]):
-            ids = syms[a:b]
-            if max(ids) >= n:
-                ids = self._bytes_for(w, ids)
-            cache[w] = (" ".join(map(str, ids)), len(ids), self._text(ids))
+        short = [w for w in words if len(w) <= LONG]
+        sym, first = self.merge(short)
+        syms, bounds = sym.tolist(), first.tolist()
+        for w, a, b in zip(short, bounds, bounds[1:]):
+            self._keep(w, syms[a:b])
+        for w in words:
+            if len(w) > LONG:
+                self._keep(w, self.merge_long(w).tolist())
+
+    def _keep(self, w: str, ids: list[int]) -> None:
+        if max(ids) >= self.n_pieces:
+            ids = self._bytes_for(w, ids)
+        self.cache[w] = (" ".join(map(str, ids)), len(ids), self._text(ids))
+        self.cached += len(w)
 
     def _bytes_for(self, word: str, ids: list[int]) -> list[int]:
         """Symbols without a piece become the bytes of their character."""
@@ -176,8 +244,8 @@ class PieceCodec:
         size = 0
         for t in texts:
             batch.append(self.pretokens(t) if isinstance(t, str) else [])
-            size += len(batch[-1])
-            if size > 100_000:
+            size += 8 * len(batch[-1]) + len(t or "")
+            if size > 1_500_000:
                 yield from self._flush(batch)
                 batch, size = [], 0
         yield from self._flush(batch)
@@ -186,8 +254,9 @@ class PieceCodec:
         cache = self.cache
         new = list({w for words in batch for w in words if w not in cache})
         if new:
-            if len(cache) + len(new) > CACHE:
+            if len(cache) + len(new) > CACHE or self.cached > CACHE_CHARS:
                 cache.clear()
+                self.cached = 0
                 new = list({w for words in batch for w in words})
             self._learn(new)
         for words in batch:

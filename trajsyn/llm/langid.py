@@ -31,7 +31,7 @@ SCRIPTS = sorted({s for _, s in SCRIPT_STARTS})
 _STARTS = np.array([a for a, _ in SCRIPT_STARTS])
 _SCRIPT = np.array([SCRIPTS.index(s) for _, s in SCRIPT_STARTS])
 BUCKETS = 1 << 16
-CACHE = 300_000
+CACHE, CACHE_VALUES = 300_000, 16_000_000
 WORD = re.compile(r"[^\W\d_]+")
 _FAR = -50.0
 
@@ -55,25 +55,25 @@ def _grams(words: Sequence[str], orders: Iterable[int] = (1, 2, 3, 4)) -> tuple[
     return np.concatenate(buckets).astype(np.int64), np.concatenate(owners)
 
 
+def weights(words: Sequence[str], count: Sequence[int]) -> tuple[np.ndarray, np.ndarray]:
+    """What words with these counts add to the buckets of n-grams and to the scripts of their language."""
+    if not len(words):
+        return np.zeros(BUCKETS), np.zeros(len(SCRIPTS))
+    n = np.array(count, float)
+    bucket, owner = _grams(words)
+    points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+    of = _SCRIPT[np.searchsorted(_STARTS, points, "right") - 1]
+    return np.bincount(bucket, np.sqrt(n)[owner], BUCKETS), np.bincount(of, np.repeat(n, [len(w) for w in words]), len(SCRIPTS))
+
+
 class LanguageModel:
     """Per-language log probabilities of hashed n-grams and of whole scripts; labels documents and spans."""
 
-    def __init__(self, counts: dict[str, Counter], switch: float = 6.0):
-        self.langs = sorted(counts)
-        self.switch = switch
+    def __init__(self, langs: Sequence[str], grams: np.ndarray, scripts: np.ndarray, switch: float = 6.0):
+        """grams, scripts: weights by bucket and by script, a column for each language."""
+        self.langs, self.switch = list(langs), switch
         n = len(self.langs)
-        grams = np.full((BUCKETS, n), 0.05)
-        scripts = np.zeros((len(SCRIPTS), n))
-        for j, lang in enumerate(self.langs):
-            words = list(counts[lang])
-            weight = np.array([counts[lang][w] for w in words], float)
-            if words:
-                bucket, owner = _grams(words)
-                grams[:, j] += np.bincount(bucket, np.sqrt(weight)[owner], BUCKETS)
-                points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
-                of = _SCRIPT[np.searchsorted(_STARTS, points, "right") - 1]
-                scripts[:, j] += np.bincount(of, np.repeat(weight, [len(w) for w in words]), len(SCRIPTS))
-        logs = np.log(grams / grams.sum(axis=0))
+        logs = np.log((grams + 0.05) / (grams + 0.05).sum(axis=0))
         self.table = (logs - logs.mean(axis=1, keepdims=True)).astype(np.float32) if n else logs.astype(np.float32)
         share = scripts / np.maximum(scripts.sum(axis=0), 1)
         self.writes = share >= 0.01
@@ -81,6 +81,16 @@ class LanguageModel:
         self.rows = np.zeros((0, n), np.float32)
         self.letters = np.zeros(0, np.int64)
 
+    @classmethod
+    def of_counts(cls, counts: dict[str, Counter], switch: float = 6.0) -> LanguageModel:
+        langs = sorted(counts)
+        grams, scripts = np.zeros((BUCKETS, len(langs))), np.zeros((len(SCRIPTS), len(langs)))
+        for j, lang in enumerate(langs):
+            g, s = weights(list(counts[lang]), list(counts[lang].values()))
+            grams[:, j] += g
+            scripts[:, j] += s
+        return cls(langs, grams, scripts, switch)
+
     def __getstate__(self):
         return self.__dict__ | {"known": {}, "rows": self.rows[:0], "letters": self.letters[:0]}
 
@@ -99,7 +109,7 @@ class LanguageModel:
     def _lookup(self, docs: list[list[str]]) -> None:
         known = self.known
         new = list({w for words in docs for w in words if w not in known})
-        if len(known) + len(new) > CACHE:
+        if len(known) + len(new) > CACHE or (len(known) + len(new)) * len(self.langs) > CACHE_VALUES:
             known.clear()
             self.rows, self.letters = self.rows[:0], self.letters[:0]
             new = list({w for words in docs for w in words})
@@ -118,10 +128,11 @@ class LanguageModel:
         get = self.known.__getitem__
         ids = np.fromiter((get(w) for d in docs for w in d), np.int64, int(first[-1]))
         n, longest = len(self.langs), int(lens.max(initial=0))
-        back = np.zeros((len(ids), n), np.int8)
+        kind = np.min_scalar_type(max(1, n - 1))
+        back = np.zeros((len(ids), n), kind)
         active = np.searchsorted(-lens[order], -np.arange(longest), "left")
         v = np.zeros((len(docs), n), np.float32)
-        own = np.arange(n, dtype=np.int8)
+        own = np.arange(n, dtype=kind)
         rows, at0 = self.rows, first[:-1][order]
         for t in range(longest):
             k = active[t]
@@ -133,7 +144,7 @@ class LanguageModel:
                 back[at] = np.where(stay, own, top[:, None])
                 v[:k] = np.where(stay, v[:k], jump[:, None])
             v[:k] += rows[ids[at]]
-        out = np.zeros(len(ids), np.int8)
+        out = np.zeros(len(ids), kind)
         cur = v.argmax(axis=1)
         for t in range(longest - 1, -1, -1):
             k = active[t]
@@ -163,14 +174,14 @@ class LanguageModel:
         if not found or not self.langs:
             return []
         lab = self.labels([[m.group().lower() for m in found]])[0]
-        edge = [0, *(np.flatnonzero(np.diff(lab)) + 1).tolist(), len(lab)]
+        edge = [0, *(np.flatnonzero(lab[1:] != lab[:-1]) + 1).tolist(), len(lab)]
         return [(self.langs[lab[a]], found[a].start(), found[b - 1].end()) for a, b in zip(edge, edge[1:])]
 
     def _batches(self, texts: Iterable[str | None], most: int = 400_000):
         docs: list[list[str]] = []
         size = 0
         for t in texts:
-            docs.append([w for w in WORD.findall(t.lower()) if w.isalpha() or any(map(str.isalpha, w))] if isinstance(t, str) else [])
+            docs.append(_words(t) if isinstance(t, str) else [])
             size += len(docs[-1])
             if size > most:
                 yield docs
@@ -178,21 +189,52 @@ class LanguageModel:
         yield docs
 
 
+def _words(text: str) -> list[str]:
+    return [w for w in WORD.findall(text.lower()) if w.isalpha() or any(map(str.isalpha, w))]
+
+
+def _word_counts(frames: Iterable[pd.DataFrame]) -> Iterable[pd.DataFrame]:
+    """(lang, word, n) of each batch of (lang, text)."""
+    for pdf in frames:
+        counts: dict[str, Counter] = defaultdict(Counter)
+        for lang, text in zip(pdf.lang, pdf.text):
+            counts[lang].update(_words(text))
+        rows = [(lang, w, n) for lang, c in counts.items() for w, n in c.items()]
+        yield pd.DataFrame(rows, columns=["lang", "word", "n"]).astype({"n": "int64"})
+
+
+def _weight_rows(frames: Iterable[pd.DataFrame]) -> Iterable[pd.DataFrame]:
+    """(lang, slot, weight) of each batch of (lang, word, n): a slot is a bucket, or BUCKETS plus a script."""
+    for pdf in frames:
+        for lang, part in pdf.groupby("lang"):
+            both = np.concatenate(weights(part.word.tolist(), part.n.tolist()))
+            at = np.flatnonzero(both)
+            yield pd.DataFrame({"lang": lang, "slot": at, "weight": both[at]})
+
+
 def train(docs: DataFrame, mod: int = 4, fold: int = 2, per_language: int = 800, switch: float = 6.0) -> LanguageModel:
-    """A model from about `per_language` documents of each non-null language outside fold `fold` of crc32(doc_id) mod `mod`."""
+    """A model from about `per_language` documents of each non-null language outside fold `fold` of crc32(doc_id) mod `mod`.
+
+    Words are counted where the texts are; the driver gets sums by language and bucket, at most
+    BUCKETS + len(SCRIPTS) rows for each language, whatever the texts are.
+    """
+    ship(docs.sparkSession)
     rows = docs.select("doc_id", "text", "lang").where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & (crc_fold(F.col("doc_id"), mod) != fold))
     sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
-    unit = F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    keep = F.lit(False)
-    for lang, n in sizes.items():
-        keep = keep | ((F.col("lang") == lang) & (unit < per_language / n))
-    counts: dict[str, Counter] = defaultdict(Counter)
-    for lang in sizes:
-        counts[lang] = Counter()
-    if sizes:
-        for r in rows.where(keep).select("text", "lang").toLocalIterator():
-            counts[r["lang"]].update([w for w in WORD.findall(r["text"].lower()) if any(map(str.isalpha, w))])
-    return LanguageModel(dict(counts), switch)
+    langs = sorted(sizes)
+    grams, scripts = np.zeros((BUCKETS, len(langs))), np.zeros((len(SCRIPTS), len(langs)))
+    if langs:
+        unit = F.pmod(F.xxhash64("doc_id", F.lit("language")), F.lit(1 << 30)) / F.lit(float(1 << 30))
+        share = F.create_map(*[F.lit(x) for lang, n in sizes.items() for x in (lang, per_language / n)])
+        counts = rows.where(unit < share[F.col("lang")]).select("lang", "text").mapInPandas(_word_counts, "lang string, word string, n long")
+        counts = counts.groupBy("lang", "word").agg(F.sum("n").alias("n"))
+        sums = counts.mapInPandas(_weight_rows, "lang string, slot int, weight double").groupBy("lang", "slot").agg(F.sum("weight").alias("weight"))
+        got = sums.toPandas()
+        column, slot = got.lang.map({lang: j for j, lang in enumerate(langs)}).to_numpy(int), got.slot.to_numpy(int)
+        low = slot < BUCKETS
+        grams[slot[low], column[low]] = got.weight.to_numpy()[low]
+        scripts[slot[~low] - BUCKETS, column[~low]] = got.weight.to_numpy()[~low]
+    return LanguageModel(langs, grams, scripts, switch)
 
 
 def identifier(model: LanguageModel):

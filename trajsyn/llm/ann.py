@@ -233,8 +233,12 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 20, tables: int = 6, s
             base += tables * indexes[r["band"]].buckets
     rest = len(indexes) < len(stats)
     rows = rows.where(F.size("v") == dim).groupBy("vec_id", "v", "band").agg(F.max("asks").alias("asks"))
+    # copies of one vector: the k + 1 smallest ids of each of 64 shares first, so no task orders them all
+    part = F.pmod(F.xxhash64("vec_id"), F.lit(64))
+    some = W.partitionBy("v", part).orderBy("vec_id")
     copies = W.partitionBy("v").orderBy("vec_id")
-    held = rows.withColumn("__copy", F.row_number().over(copies)).where(F.col("__copy") <= k + 1)
+    held = rows.withColumn("__copy", F.row_number().over(some)).where(F.col("__copy") <= k + 1)
+    held = held.withColumn("__copy", F.row_number().over(copies)).where(F.col("__copy") <= k + 1)
     held = staged(held.select("vec_id", "v", "band", _row_codes(indexes)(F.col("v"), F.col("band")).alias("codes")), "ann-index")
     asking = rows.where("asks").select(F.col("vec_id").alias("query_id"), "v")
     if indexes:

@@ -9,6 +9,7 @@ import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from ..session import ship as _ship
 
@@ -17,7 +18,7 @@ _STAGED: list[tuple[SparkSession, str]] = []
 _OWN: dict[str, str] = {}
 
 
-def ship(spark: SparkSession | None = None, most: int = 4 << 20) -> None:
+def ship(spark: SparkSession | None = None, most: int = 2 << 20) -> None:
     """Send this package to the executors' Python workers, and bound what a worker holds of texts at once.
 
     A batch of Spark's default size can be tens of MB in each of the JVM, Arrow and Python; here it ends after
@@ -132,10 +133,11 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, mod: int, fo
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, component) with component = least node reachable, by alternating star contraction.
 
-    edges: (a, b) longs.  Every round keeps each node linked to smaller nodes only and lets the
-    neighbours of a node point at its least neighbour; it ends when the edges are stars, that is when each
+    edges: (a, b) longs.  Every round lets the greater neighbours of a node point at its least neighbour, then
+    links what a node points at with the least of them; it ends when the edges are stars, that is when each
     node has one smaller neighbour and none that has a smaller one itself, which is tested exactly.
-    A node's neighbours are never gathered: only min() per node and a join are used.  The result is staged.
+    A node's neighbours are never gathered.  Nodes with more than 1,000 neighbours, and more than a 100,000th of
+    all edges, are joined by broadcast: there are 200,000 of them at most.  The result is staged.
     """
     cur = staged(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "cc")
     for _ in range(rounds):
@@ -143,12 +145,13 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         roles = cur.select(ends.alias("e")).groupBy("e.x").agg(F.sum("e.down").alias("down"), F.max("e.up").alias("up"))
         if roles.where("down > 1 or (down = 1 and up = 1)").isEmpty():
             break
+        limit = max(1000, cur.count() // 100_000)
         both = cur.select("u", "v").union(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = large.distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select(F.col("u").alias("v"), F.least("u", "m").alias("m"), "n")
+        hubs = F.broadcast(least.where(F.col("n") > limit).select("v", "m"))
+        large = cur.join(hubs, "v").unionByName(cur.join(hubs, "v", "left_anti").join(least.drop("n"), "v")).select("u", "m")
+        small = large.withColumn("v", F.min("m").over(W.partitionBy("u")))
+        small = small.select(F.explode(F.array(F.struct("u", "v"), F.struct(F.col("m").alias("u"), "v"))).alias("e"))
         new = staged(small.select("e.u", "e.v").where("u <> v").distinct(), "cc")
         unstage(cur)
         cur = new

@@ -77,21 +77,23 @@ def _signer(words: int, hashes: int):
 
 
 def _setter(words: int, hashes: int):
-    """Column function: text -> digest and bytes of the shingle set, and its signature."""
+    """Column function: text, digest -> bytes of the shingle set and its signature; null where the set has another digest."""
 
-    @pandas_udf("digest binary, set binary, sig binary")
-    def run(texts: pd.Series) -> pd.DataFrame:
+    @pandas_udf("set binary, sig binary")
+    def run(texts: pd.Series, digests: pd.Series) -> pd.DataFrame:
         import hashlib
 
         only("neardup")
         out = []
-        for _, docs in slices(texts):
+        for at, docs in slices(texts):
             h, first = shingle_sets(docs, words)
             s = signatures(h, first, hashes)
             for d in range(len(docs)):
                 data = h[first[d] : first[d + 1]].tobytes()
-                out.append((hashlib.blake2b(data, digest_size=16).digest(), data, s[d].tobytes()))
-        return pd.DataFrame(out, columns=["digest", "set", "sig"])
+                same = hashlib.blake2b(data, digest_size=16).digest() == digests.iloc[at + d]
+                out.append((data, s[d].tobytes()) if same else (None, None))
+        trim()
+        return pd.DataFrame(out, columns=["set", "sig"])
 
     return run
 
@@ -151,10 +153,10 @@ def _walker(shallow: int, deep: int, crowd: int):
             else:
                 key, node = np.vstack([last[0], key]), np.concatenate([last[1], node])
             joined = neighbours(key, shallow + 1, deep + 1, crowd)
-            head = np.concatenate([[0], np.where(joined, 0, np.arange(1, len(node)))])
-            head = np.maximum.accumulate(head)
-            at = np.flatnonzero(joined) + 1
-            yield rows(node[head[at]], node[at])
+            run = np.concatenate([[0], np.cumsum(~joined)])
+            least = np.minimum.reduceat(node, np.searchsorted(run, np.arange(run[-1] + 1)))[run]
+            at = np.flatnonzero(least != node)
+            yield rows(least[at], node[at])
             last = key[-1:], node[-1:]
         if last is not None:
             yield rows(last[1], [1], last[0][:, 0].astype(np.int32), [last[0][0, 1:].tobytes()])
@@ -175,7 +177,7 @@ def in_trees(sig: Column, trees: int, deep: int) -> Column:
 def candidates(sigs: DataFrame, trees: int, shallow: int, deep: int, crowd: int) -> DataFrame:
     """(a, b): candidate links of sigs(id, sig) from the sorted orders of all trees; staged.
 
-    Inside a run of candidates all point at its first row, which connects the same rows by shorter paths.
+    Inside a run of candidates all point at its least id, which connects the same rows by shorter paths.
     """
     places = forest_order(sigs.select("id", F.explode(in_trees(F.col("sig"), trees, deep)).alias("p")).select("p.tree", "p.key", "id"))
     walked = staged(places.mapInArrow(_walker(shallow, deep, crowd), "a long, b long, tree int, key binary"), "near-walk")
@@ -244,6 +246,8 @@ def _linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
 
 
 def _edges(ids: np.ndarray, linked: np.ndarray) -> pd.DataFrame:
+    by = np.argsort(ids, kind="stable")
+    ids, linked = ids[by], linked[by][:, by]
     edges = spanning(linked)
     return pd.DataFrame({"a": [ids[x] for x, _ in edges], "b": [ids[y] for _, y in edges]}).astype("int64")
 
@@ -380,8 +384,8 @@ def near_duplicates(docs: DataFrame, percent: int = 85, words: int = 5, trees: i
     if not real.groupBy("doc_id").count().where("count > 1").isEmpty():
         base = base.dropDuplicates(["doc_id", "text"])
     is_crowded = not member.where("crowded").isEmpty()
-    made = base.join(member, base.doc_id == member.id).select("id", "family", "crowded", "digest", _setter(words, hashes if is_crowded else 0)(F.col("text")).alias("s"))
-    sets = made.where("s.digest = digest").select("id", "family", "crowded", F.col("s.set").alias("set"), F.col("s.sig").alias("sig"))
+    made = base.hint("merge").join(member, base.doc_id == member.id).select("id", "family", "crowded", _setter(words, hashes if is_crowded else 0)(F.col("text"), F.col("digest")).alias("s"))
+    sets = made.where("s.set is not null").select("id", "family", "crowded", F.col("s.set").alias("set"), F.col("s.sig").alias("sig"))
     parts = []
     if is_crowded:
         sets = staged(sets, "near-sets")

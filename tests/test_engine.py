@@ -156,7 +156,7 @@ def test_synthetic_steps_are_legal_and_seeded(spark, sf):
 
 
 def test_private_run_spends_its_budget(spark, sf):
-    syn, got = synthesise(fx.traj_events(spark, sf), Config(EVENTS, eps=16.0, l_max=20), 50)
+    syn, got = synthesise(fx.traj_events(spark, sf), Config(EVENTS, eps=16.0, l_max=20, seed=0), 50)
     assert math.isclose(got.ledger.total(), 16.0, rel_tol=1e-9)
     assert syn.where("x < 0 or y < 0 or x >= 64000 or y >= 64000").isEmpty()
 

@@ -10,14 +10,25 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 GAMMA = 2 ** (1 / 3)
+REDACTION = "spark.sql.redaction.string.regex"
+
+
+def _secret() -> str:
+    """A secret that the session blots out of every plan it shows."""
+    spark = SparkSession.active()
+    shown, own = spark.conf.get(REDACTION, None) or "", "secret-[0-9a-f]+"
+    if own not in shown:
+        spark.conf.set(REDACTION, f"{shown}|{own}" if shown else own)
+    return "secret-" + secrets.token_hex(16)
 
 
 def uniform(parts: list[Column | str], seed: str | int | None) -> Column:
     """A number in (0, 1) from the first 52 bits of md5(seed | parts): the same for any partitioning and any retry.
 
-    seed None draws a secret seed for a release; it is not kept anywhere.
+    seed None draws a secret seed for a release; it is kept nowhere but in the running plan, and explain, the
+    UI and the event log show a placeholder for it.
     """
-    seed = secrets.token_hex(16) if seed is None else str(seed)
+    seed = _secret() if seed is None else str(seed)
     text = F.concat_ws("|", F.lit(seed), *[(F.col(p) if isinstance(p, str) else p).cast("string") for p in parts])
     bits = F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("long")
     return (bits + 0.5) / F.lit(2.0**52)

@@ -50,7 +50,8 @@ def noisy_forest(
     value: str = "weight",
     cut=None,
 ) -> DataFrame:
-    """KEY, cnt (true), eps, noisy, kept (its children were looked at), of the root and of every released node.
+    """KEY, cnt (true), eps, noisy, theta (the threshold applied), sharp (that without slack), kept (its children were
+    looked at), of the root and of every released node.  cnt is not part of a release.
 
     Level by level: children of survivors get noise with their level's budget; a node goes on if its noisy count
     reaches its threshold.  rule: 'adaptive' (by grid, level and kind, see theta_rows), 'fixed' (`theta`, 0 if not
@@ -66,8 +67,9 @@ def noisy_forest(
     truth = counts.where(F.col("rs").isin(*keep)).select(*KEY, F.col(value).alias("cnt"))
     limits = None
     if rule == "adaptive":
-        rows = theta_rows({rs: hr.cells(rs) ** 2 for rs in keep}, k, budget, hr.m, delta)
-        limits = F.broadcast(spark.createDataFrame(rows, "rs int, level int, kind string, theta double"))
+        cells = {rs: hr.cells(rs) ** 2 for rs in keep}
+        rows = [(*a, b[3]) for a, b in zip(theta_rows(cells, k, budget, hr.m, delta), theta_rows(cells, k, budget, hr.m))]
+        limits = F.broadcast(spark.createDataFrame(rows, "rs int, level int, kind string, theta double, sharp double"))
     fan = 9 + hr.m
     sums = counts.where(F.col("rs").isin(*keep) & (F.col("level") == 1)).groupBy("rs").agg(F.sum(value).alias("cnt"))
     level0 = _roots(spark, keep).join(sums, "rs", "left").withColumn("cnt", F.coalesce("cnt", F.lit(0.0)))
@@ -91,6 +93,8 @@ def noisy_forest(
             df = df.withColumn("theta", F.lit(float(theta)) if theta is not None else F.ln(F.lit(fan / 2)) / F.col("eps"))
         else:
             df = df.withColumn("theta", F.lit(float("-inf")))
+        if rule != "adaptive":
+            df = df.withColumn("sharp", F.col("theta"))
         go = ~leaf & ((F.col("noisy") >= F.col("theta")) | F.lit(level == 0 and not prune_root))
         left = (F.col("left") if level else F.lit(float(eps))) - F.col("eps")
         if rule == "ngram":
@@ -113,7 +117,7 @@ def noisy_forest(
                 df = df.withColumn("noisy", F.when(ends, again).otherwise(F.col("noisy"))).withColumn("eps", F.when(ends, F.lit(spent)).otherwise(F.col("eps")))
         if cut is not None:
             df = cut(df, level)
-        cols = [*NODE, "cnt", "eps", "noisy", "theta", "kept"]
+        cols = [*NODE, "cnt", "eps", "noisy", "theta", "sharp", "kept"]
         out = df.select(*cols) if out is None else out.unionByName(df.select(*cols))
         survivors = df.where("kept")
         if rule == "ngram" and level < k:
@@ -147,5 +151,5 @@ def tree_error(noisy: DataFrame, counts: DataFrame, value: str = "weight") -> Da
 
 def prune_precision(noisy: DataFrame) -> DataFrame:
     """level, pruned, justified: of the cut inner nodes the share whose true count is under the threshold without slack."""
-    ends = noisy.where("not kept and tail < 0 and level > 0 and theta is not null")
-    return ends.groupBy("level").agg(F.count(F.lit(1)).alias("pruned"), F.avg((F.col("cnt") < F.col("theta")).cast("double")).alias("justified"))
+    ends = noisy.where("not kept and tail < 0 and level > 0 and sharp is not null")
+    return ends.groupBy("level").agg(F.count(F.lit(1)).alias("pruned"), F.avg((F.col("cnt") < F.col("sharp")).cast("double")).alias("justified"))

@@ -361,7 +361,7 @@ SELECT vec_id, arg_min(anchor, {'d': (x - ax) * (x - ax) + (y - ay) * (y - ay),
     "q_latlon": """SELECT uid, CAST(floor((lon - 116.1) * 111194.92664455873 * cos(radians((39.6 + 40.2) / 2)) / 1.0) AS BIGINT) AS x, CAST(floor((lat - 39.6) * 111194.92664455873 / 1.0) AS BIGINT) AS y
 FROM (SELECT c_custkey AS uid, 39.5::DOUBLE + (c_custkey % 100) / 100.0::DOUBLE AS lat, 116.0::DOUBLE + c_nationkey / 20.0::DOUBLE AS lon FROM customer) WHERE lat BETWEEN 39.6 AND 40.2 AND lon BETWEEN 116.1 AND 116.9""",
     "q_sql_functions": with_(EVT, STEPS, final=f"SELECT move, count(*) AS n, round({laplace('1.5', '9', 'CAST(move AS VARCHAR)')}, 6) AS noise FROM (SELECT {MOVE(8000)} AS move FROM sx) WHERE move IS NOT NULL GROUP BY move"),
-    "q_prune_precision": with_(*N2, noisy("adaptive"), final="SELECT level, count(*) AS pruned, round(avg(CASE WHEN cnt < theta THEN 1.0 ELSE 0.0 END), 6) AS justified FROM al WHERE NOT kept AND tail < 0 AND level > 0 AND theta IS NOT NULL GROUP BY level"),
+    "q_prune_precision": with_(*N2, noisy("adaptive"), final="SELECT level, count(*) AS pruned, round(avg(CASE WHEN cnt < theta + ln(10) / (SELECT eps FROM bu WHERE bu.level = al.level) THEN 1.0 ELSE 0.0 END), 6) AS justified FROM al WHERE NOT kept AND tail < 0 AND level > 0 AND theta IS NOT NULL GROUP BY level"),
     "q_finest_grid": with_(EVT, STEPS, final=f"SELECT coalesce({_finest(SIDES['events'])}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),
     "q_finest_grid_orders": with_(orders(), STEPS, final=f"SELECT coalesce({_finest(SIDES['orders'])}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),
     "q_finest_grid_euclid": with_(EVT, STEPS, final=f"SELECT coalesce({_finest(SIDES['events'], None, 'euclid')}, 0) AS rs, count(*) AS steps FROM sx GROUP BY 1"),

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import secrets
 import tempfile
 import time
 import uuid
@@ -41,7 +42,7 @@ class Config:
     prune_root: bool = False
     refine: str = "weighted"
     fallback: str = "uniform"
-    seed: int | None = 0
+    seed: int | None = None  # a secret one; a fixed seed makes the noise public, for tests and experiments only
 
     def __post_init__(self) -> None:
         s = self.budget_s
@@ -61,8 +62,13 @@ def auto_window(mean_length: float) -> int:
 
 
 def cutter(spark: SparkSession):
-    """A function that writes a table of the model's size to the shared folder and reads it back."""
-    top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="trajsyn-cut-")
+    """A function that writes a table of the model's size to the shared folder and reads it back; its drop() deletes all it wrote.
+
+    The folder is that of spark.checkpoint.dir, else one in the warehouse; one of this machine only where no other takes part.
+    """
+    top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not top:
+        top = tempfile.mkdtemp(prefix="trajsyn-cut-") if spark.sparkContext.master.startswith("local") else spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/trajsyn-cut"
     run = f"{top.rstrip('/')}/cut-{uuid.uuid4().hex}"
 
     def cut(df: DataFrame, step: int) -> DataFrame:
@@ -70,6 +76,11 @@ def cutter(spark: SparkSession):
         df.write.parquet(path)
         return spark.read.schema(df.schema).parquet(path)
 
+    def drop() -> None:
+        path = spark._jvm.org.apache.hadoop.fs.Path(run)
+        path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+
+    cut.drop, cut.folder = drop, run
     return cut
 
 
@@ -83,10 +94,13 @@ class Learnt:
     seconds: dict[str, float]
 
 
-def learn(traj: DataFrame, c: Config) -> Learnt:
-    """The model of a configuration, with the privacy ledger and the seconds of each stage."""
+def learn(traj: DataFrame, c: Config, cut=None) -> Learnt:
+    """The model of a configuration, with the privacy ledger and the seconds of each stage.
+
+    `noisy` still holds true counts, and so do the working files of `cut`: neither is part of a release.
+    """
     spark = traj.sparkSession
-    cut = cutter(spark)
+    cut = cut or cutter(spark)
     ledger, took = Ledger(c.eps), {}
     how = {"hysteresis": c.hysteresis, "downshift": c.downshift, "metric": c.metric}
 
@@ -129,13 +143,25 @@ def learn(traj: DataFrame, c: Config) -> Learnt:
     return Learnt(keep, k, tree, noisy, ledger, took)
 
 
+def drawn(spark: SparkSession, model: sampler.Model, c: Config, n: int) -> DataFrame:
+    """uid, tid, pos, x, y of n trips from a model, by the sampling choices of c."""
+    seed = secrets.randbits(62) if c.seed is None else c.seed
+    return sampler.to_points(sampler.sample(spark, model, n, c.l_max, seed, c.alpha, c.window, c.refine, c.fallback), c.hr)
+
+
 def synthesise(traj: DataFrame, c: Config, n: int) -> tuple[DataFrame, Learnt]:
-    """(uid, tid, pos, x, y of n synthetic trips, the model)."""
-    got = learn(traj, c)
+    """(uid, tid, pos, x, y of n synthetic trips, the model without any true count).
+
+    The working files, which hold true counts, are deleted before the trips are handed out; the released tree stays.
+    """
     spark = traj.sparkSession
-    model = sampler.compile_model(got.tree, c.hr, got.k)
-    tokens = sampler.sample(spark, model, n, c.l_max, c.seed or 0, c.alpha, c.window, c.refine, c.fallback)
-    return sampler.to_points(tokens, c.hr), got
+    work, release = cutter(spark), cutter(spark)
+    try:
+        got = learn(traj, c, work)
+        got.tree, got.noisy = release(got.tree, 0), None
+    finally:
+        work.drop()
+    return drawn(spark, sampler.compile_model(got.tree, c.hr, got.k), c, n), got
 
 
 def ablations(c: Config) -> dict[str, Config]:

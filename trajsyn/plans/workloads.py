@@ -9,9 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.grid import Hierarchy
-from ..operators import baseline, forest, mapping, metrics, prune, select
+from ..operators import baseline, forest, mapping, metrics, prune, sampler, select
 from ..sources import fixtures as fx
-from .synthesise import Config, ablations, cutter, learn, synthesise
+from .synthesise import Config, ablations, cutter, drawn, learn, synthesise
 
 EVENTS = Hierarchy(fx.EVENTS_V1, 6, fx.EVENTS_WORLD)
 WIDE = Hierarchy(fx.EVENTS_V1, 6, fx.WIDE_WORLD)
@@ -48,17 +48,22 @@ def run_configs(traj: DataFrame, configs: dict[str, Config], hr: Hierarchy, trip
     return out
 
 
-def repeated(traj: DataFrame, c: Config, hr: Hierarchy, trip_side: int, sets: int = 5, n: int = 50_000) -> DataFrame:
-    """metric, m, p, mean, std over `sets` synthetic sets of n trips against exact-size raw samples by hash rank."""
+def repeated(traj: DataFrame, c: Config, hr: Hierarchy, trip_side: int, sets: int = 5, n: int = 50_000, patterns: tuple[tuple[int, int], ...] = ((4, 1000),)) -> DataFrame:
+    """metric, m, p, mean, std over `sets` sets of n trips sampled from one model, against exact-size raw samples by hash rank.
+
+    With fewer than n raw trips all of them are compared with sets of up to five times their number.
+    """
     spark = traj.sparkSession
     cut = cutter(spark)
     raw, out = cut(traj, 0), None
     trips = raw.select("uid", "tid").distinct()
     size = min(n, 5 * trips.count())
-    for s in range(sets):
-        some = trips.orderBy(F.xxhash64("uid", "tid", F.lit(s))).limit(n)
-        syn, _ = synthesise(raw, Config(**{**c.__dict__, "seed": s}), size)
-        one = utility(cut(syn, s), raw.join(some, ["uid", "tid"], "left_semi"), hr, f"set{s}", trip_side)
+    got = learn(raw, c, cut)
+    model = sampler.compile_model(got.tree, hr, got.k)
+    for i in range(sets):
+        some = trips.orderBy(F.xxhash64("uid", "tid", F.lit(i))).limit(n)
+        syn = cut(drawn(spark, model, replace(c, seed=(c.seed or 0) + i), size), i)
+        one = cut(utility(syn, raw.join(some, ["uid", "tid"], "left_semi"), hr, f"set{i}", trip_side, patterns), i)
         out = one if out is None else out.unionByName(one)
     return out.groupBy("metric", "m", "p").agg(F.avg("value").alias("mean"), F.stddev_samp("value").alias("std"))
 
@@ -106,21 +111,31 @@ def w2_grid_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w4_utility(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The engine against the uniform-grid baseline on all three measures."""
+    """The engine against the uniform-grid baseline on each of the grids 5 to 3, on all three measures (run: engine, baseline/grid,
+    and gain/grid: share of the baseline's error that is gone, relative rise of its F1)."""
     cut = cutter(spark)
     raw = cut(fx.traj_events(spark, sf_dir), 0)
-    ours = run_configs(raw, {"engine": Config(EVENTS, eps=16.0, l_max=32)}, EVENTS, 4 * EVENTS.v1, ((3, 1000), (4, 1000)))
-    tree = baseline.sanitise(raw, EVENTS, 4, l_max=20, k=3, eps=16.0, cut=cut)
-    syn = cut(baseline.expand(cut(baseline.reconstruct(tree, 20, 3, cut=cut), 9), EVENTS, 4), 10)
-    return ours.unionByName(utility(syn, raw, EVENTS, "baseline", 4 * EVENTS.v1, ((3, 1000), (4, 1000))))
+    patterns = tuple((m, 1000) for m in (6, 5, 4, 3, 2))
+    ours = run_configs(raw, {"engine": Config(EVENTS, seed=0, eps=16.0, l_max=32)}, EVENTS, 4 * EVENTS.v1, patterns)
+    out = ours
+    for m in (5, 4, 3):
+        tree = baseline.sanitise(raw, EVENTS, m, l_max=20, k=3, eps=16.0, cut=cut)
+        if tree is None:
+            out = out.unionByName(spark.createDataFrame([(f"baseline/{m}", "not_run", m, 0, 1.0)], TABLE))
+            continue
+        syn = cut(baseline.expand(cut(baseline.reconstruct(tree, 20, 3, cut=cut), 9), EVENTS, m), 10)
+        theirs = cut(utility(syn, raw, EVENTS, f"baseline/{m}", 4 * EVENTS.v1, patterns), 11)
+        rise = gain(ours, theirs).select(F.lit(f"gain/{m}").alias("run"), "metric", "m", "p", F.col("gain").alias("value"))
+        out = out.unionByName(theirs).unionByName(rise)
+    return out
 
 
 def w6_model_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Selected model, private full model of the same height, coarsest grid, and no privacy, over eps on both tables (run: table/model/eps)."""
     out = None
     for name, traj, c, side in (
-        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, l_max=32), 4 * EVENTS.v1),
-        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, l_max=105, window=10), 20 * ORDERS.v1),
+        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, l_max=32), 4 * EVENTS.v1),
+        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, seed=0, l_max=105, window=10), 20 * ORDERS.v1),
     ):
         configs = {f"{name}/nonprivate": ablations(c)["nonprivate"]}
         for eps in EPSILONS:
@@ -135,8 +150,8 @@ def w7_pruning_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Adaptive, fixed and n-gram pruning on both tables (run: table/pruning)."""
     out = None
     for name, traj, c, side in (
-        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, eps=16.0, l_max=32), 4 * EVENTS.v1),
-        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, eps=8.0, l_max=105, window=10), 20 * ORDERS.v1),
+        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, eps=16.0, l_max=32), 4 * EVENTS.v1),
+        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, seed=0, eps=8.0, l_max=105, window=10), 20 * ORDERS.v1),
     ):
         all_ = ablations(c)
         one = run_configs(traj, {f"{name}/{k}": all_[k] for k in ("selected", "fixed", "ngram")}, c.hr, side)
@@ -157,21 +172,51 @@ def w7_false_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def w8_direction_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Utility by direction window, without privacy, on trips longer than 15 points."""
-    raw = fx.traj_events(spark, sf_dir)
-    long = raw.groupBy("uid", "tid").agg(F.count(F.lit(1)).alias("n")).where("n > 15").select("uid", "tid")
-    configs = {f"window{w}": Config(EVENTS, privacy="none", model="full", k=3, window=w, l_max=32) for w in (0, 4, 8, 16)}
-    return run_configs(raw.join(long, ["uid", "tid"], "left_semi"), configs, EVENTS, 4 * EVENTS.v1)
+    """Utility by direction window 0 to 32, without privacy and at eps 0.5 and 0.1 (run: table/privacy/window).
+
+    One model is learnt for each privacy setting, from all trips; of the short-trip table only synthetic trips of
+    more than 15 points are compared, and raw ones alike.
+    """
+    cut = cutter(spark)
+    out = None
+    for name, traj, c, side, least in (
+        ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, l_max=32), 4 * EVENTS.v1, 15),
+        ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, seed=0, l_max=105), 20 * ORDERS.v1, 0),
+    ):
+        raw = cut(traj, 0)
+        n = raw.select("uid", "tid").distinct().count()
+        seen = longer(raw, least)
+        for label, one in (("np", replace(c, privacy="none", model="full", k=3)), ("0.5", replace(c, eps=0.5)), ("0.1", replace(c, eps=0.1))):
+            got = learn(raw, one, cut)
+            model = sampler.compile_model(got.tree, c.hr, got.k)
+            for w in (0, 4, 8, 16, 24, 32):
+                syn = longer(cut(drawn(spark, model, replace(one, window=w), n), w), least)
+                part = cut(utility(syn, seen, c.hr, f"{name}/{label}/{w}", side), w)
+                out = part if out is None else out.unionByName(part)
+    return out
+
+
+def longer(traj: DataFrame, least: int) -> DataFrame:
+    """The trips of more than `least` points."""
+    if not least:
+        return traj
+    some = traj.groupBy("uid", "tid").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > least).select("uid", "tid")
+    return traj.join(some, ["uid", "tid"], "left_semi")
+
+
+def w10_repeated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean and deviation of the measures over five sets of trips of one model of the short trips."""
+    return repeated(fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, eps=16.0, l_max=32), EVENTS, 4 * EVENTS.v1)
 
 
 def synthetic(spark: SparkSession, sf_dir: str, n: int = 500) -> DataFrame:
     """Tokens' points of n trips sampled from the non-private forest of the short trips."""
-    return synthesise(fx.traj_events(spark, sf_dir), Config(EVENTS, privacy="none", model="full", k=3, l_max=32), n)[0]
+    return synthesise(fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, privacy="none", model="full", k=3, l_max=32), n)[0]
 
 
 def consistent_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Repaired private tree of the long trips."""
-    return learn(fx.traj_orders(spark, sf_dir), Config(ORDERS, eps=8.0, l_max=105)).tree
+    return learn(fx.traj_orders(spark, sf_dir), Config(ORDERS, seed=0, eps=8.0, l_max=105)).tree
 
 
 def rebuilt(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -446,4 +446,5 @@ QUERIES = {
     "w7_pruning_ablation": wl.w7_pruning_ablation,
     "w7_false_nodes": wl.w7_false_nodes,
     "w8_direction_sweep": wl.w8_direction_sweep,
+    "w10_repeated": wl.w10_repeated,
 }

@@ -198,7 +198,7 @@ def test_model_ablation_runs_every_configuration(spark, sf, monkeypatch):
 def test_sampled_counts_draw_symbols(spark, sf):
     from trajsyn.queries import K, tokens
 
-    tok = tokens()(spark, sf).localCheckpoint()
+    tok = tokens()(spark, sf).cache()
     every = {tuple(r[c] for c in forest.KEY): r.cnt for r in forest.count(tok, K, "count").collect()}
     size = [r.n for r in tok.groupBy("uid").agg((F.count(F.lit(1)) + F.count_if(F.col("i") == 1)).alias("n")).collect()]
     a, b = ({tuple(r[c] for c in forest.KEY): (r.cnt, r.weight) for r in forest.count(t, K, "sample:20").collect()} for t in (tok, tok.repartition(7)))

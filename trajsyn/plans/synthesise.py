@@ -153,6 +153,7 @@ def synthesise(traj: DataFrame, c: Config, n: int) -> tuple[DataFrame, Learnt]:
     """(uid, tid, pos, x, y of n synthetic trips, the model without any true count).
 
     The working files, which hold true counts, are deleted before the trips are handed out; the released tree stays.
+    A tree too large to broadcast is sampled by joins, in the same law.
     """
     spark = traj.sparkSession
     work, release = cutter(spark), cutter(spark)
@@ -161,7 +162,11 @@ def synthesise(traj: DataFrame, c: Config, n: int) -> tuple[DataFrame, Learnt]:
         got.tree, got.noisy = release(got.tree, 0), None
     finally:
         work.drop()
-    return drawn(spark, sampler.compile_model(got.tree, c.hr, got.k), c, n), got
+    if sampler.compiles(got.tree):
+        return drawn(spark, sampler.compile_model(got.tree, c.hr, got.k), c, n), got
+    seed = secrets.randbits(62) if c.seed is None else c.seed
+    tokens = sampler.sample_frontier(got.tree, c.hr, got.k, n, c.l_max, seed, "value", c.alpha, c.window, c.refine, c.fallback, cut=release)
+    return sampler.to_points(tokens, c.hr), got
 
 
 def ablations(c: Config) -> dict[str, Config]:

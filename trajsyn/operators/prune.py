@@ -12,6 +12,7 @@ from ..functions.privacy import laplace, level_budget, theta_rows
 from .forest import KEY
 
 NODE = [*KEY, "lx", "ly"]
+BLOCK = 4096
 
 
 def _roots(spark: SparkSession, keep: tuple[int, ...]) -> DataFrame:
@@ -19,19 +20,26 @@ def _roots(spark: SparkSession, keep: tuple[int, ...]) -> DataFrame:
 
 
 def candidates(parents: DataFrame, hr: Hierarchy, keep: tuple[int, ...], level: int) -> DataFrame:
-    """All children on `level` of surviving nodes, from the shape of the tree alone (no data): NODE."""
+    """All children on `level` of surviving nodes, from the shape of the tree alone (no data): NODE.
+
+    A node above all cells of a grid is dealt out in blocks of `BLOCK` cells, so no row and no task holds the grid.
+    """
     side = {rs: hr.cells(rs) for rs in keep}
-    n = F.element_at(F.lit([side.get(r, 0) for r in hr.grids]), F.col("rs"))
+    n = F.element_at(F.lit([side.get(r, 0) for r in hr.grids]), F.col("rs")).cast("long")
+    root, lone = F.col("level") == 0, F.col("lx") < 0
+    blocks = F.when(root | lone, F.sequence(F.lit(0).cast("long"), n * n - 1, F.lit(BLOCK).cast("long"))).otherwise(F.array(F.lit(0).cast("long")))
+    parents = parents.withColumn("block", F.explode(blocks))
+    if level <= 2:
+        parents = parents.repartition("rs", "start", "first", "block")
     child = lambda start, first, moves, tail, lx, ly: F.struct(start.cast("int").alias("start"), first.cast("long").alias("first"), moves.cast("long").alias("moves"), tail.cast("int").alias("tail"), lx.cast("int").alias("lx"), ly.cast("int").alias("ly"))
     no = F.lit(-1)
-    anywhere = F.transform(F.sequence(F.lit(0), n * n - 1), lambda c: child(F.col("start"), F.floor(c / n) * CELL + c % n, F.lit(0), no, F.floor(c / n), c % n))
+    anywhere = F.transform(F.sequence(F.col("block"), F.least(F.col("block") + BLOCK, n * n) - 1), lambda c: child(F.col("start"), F.floor(c / n) * CELL + c % n, F.lit(0), no, F.floor(c / n), c % n))
     starts = F.array(child(F.lit(1), no, F.lit(0), no, no, no), child(F.lit(2), no, F.lit(0), no, no, no))
     steps = [(m, (m - 1) % 3 - 1, (m - 1) // 3 - 1) for m in range(1, 10)]
     moves = F.array(*[child(F.col("start"), F.col("first"), F.col("moves") * 16 + m, no, F.col("lx") + dx, F.col("ly") + dy) for m, dx, dy in steps])
     moves = F.filter(moves, lambda c: (c["lx"] >= 0) & (c["ly"] >= 0) & (c["lx"] < n) & (c["ly"] < n))
     tails = F.filter(F.array(*[child(F.col("start"), F.col("first"), F.col("moves"), F.lit(t), no, no) for t in range(hr.m + 1)]), lambda c: c["tail"] != F.col("rs"))
-    root, lone = F.col("level") == 0, F.col("lx") < 0
-    kids = F.when(root, F.concat(starts, anywhere)).when(lone, anywhere).otherwise(F.concat(moves, tails))
+    kids = F.when(root & (F.col("block") == 0), F.concat(starts, anywhere)).when(root | lone, anywhere).otherwise(F.concat(moves, tails))
     return parents.select("rs", F.lit(level).alias("level"), F.explode(kids).alias("c")).select("rs", "level", "c.*")
 
 

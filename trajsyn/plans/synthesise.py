@@ -31,7 +31,8 @@ class Config:
     theta: float | None = None
     privacy: str = "laplace"  # or 'none'
     alpha: float = 1.2
-    window: int | None = 6
+    window: int | str | None = 6  # 'auto': from mean_length
+    mean_length: float | None = None  # of a trip; a public figure
     l_max: int = 60
     hysteresis: int = 3
     emit: str = "hinge"
@@ -45,6 +46,10 @@ class Config:
     seed: int | None = None  # a secret one; a fixed seed makes the noise public, for tests and experiments only
 
     def __post_init__(self) -> None:
+        if self.window == "auto":
+            if self.mean_length is None:
+                raise ValueError("window 'auto' needs a public mean_length")
+            object.__setattr__(self, "window", auto_window(self.mean_length))
         s = self.budget_s
         if not (self.eps > 0 and 0 < s < self.eps and self.alpha > 1 and 0 < self.delta < 1 and self.hr.m >= 1):
             raise ValueError("need eps > 0, 0 < eps_s < eps, alpha > 1, 0 < delta < 1 and a grid")

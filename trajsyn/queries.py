@@ -317,7 +317,7 @@ def baseline_join(s: SparkSession, d: str) -> DataFrame:
 def frontier(s: SparkSession, d: str) -> DataFrame:
     f = forest.count(tokens()(s, d), K)
     cut = cutter(s)
-    return sampler.sample_frontier(cut(f, 0), EV, K, 200, 12, value="weight", cut=cut)
+    return sampler.sample_frontier(cut(f, 0), EV, K, 200, 6, value="weight", cut=cut)
 
 
 def sql_functions(s: SparkSession, d: str) -> DataFrame:

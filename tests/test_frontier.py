@@ -8,7 +8,7 @@ from helpers import rows_of
 
 from trajsyn.functions.grid import CELL, Hierarchy
 from trajsyn.operators import forest, sampler
-from trajsyn.plans.synthesise import cutter
+from trajsyn.plans.synthesise import Config, cutter, synthesise
 from trajsyn.plans.workloads import EVENTS
 from trajsyn.sources import fixtures as fx
 
@@ -68,3 +68,10 @@ def test_frontier_without_starts_or_nodes(spark):
     assert sampler.sample_frontier(spark.createDataFrame([], schema), hr, 3, 10, 4, cut=cutter(spark)).count() == 0
     lone = spark.createDataFrame([(1, 1, 0, 5 * CELL + 2, 0, -1, 2.0)], schema)
     assert sampler.sample_frontier(lone, hr, 3, 10, 1, cut=cutter(spark)).select("cx", "cy").distinct().collect() == [(5, 2)]
+
+
+def test_large_trees_are_sampled_by_joins(spark, sf, monkeypatch):
+    monkeypatch.setattr(sampler, "MAX_NODES", 10)
+    syn, _ = synthesise(fx.traj_events(spark, sf), Config(EVENTS, privacy="none", model="full", k=2, l_max=3, seed=1), 30)
+    assert syn.select("uid").distinct().count() == 30
+    assert syn.where("x < 0 or y < 0 or x >= 64000 or y >= 64000").isEmpty()

@@ -110,8 +110,11 @@ def trip_dist(traj: DataFrame, v: int, regions: DataFrame) -> DataFrame:
 
 
 def e_trip(syn: DataFrame, raw: DataFrame, v: int, regions: DataFrame) -> DataFrame:
-    """e_trip: mean divergence over the regions; a region without trips on one side counts ln 2, on both 0."""
-    a, b = trip_dist(syn, v, regions), trip_dist(raw, v, regions)
+    return trip_divergence(trip_dist(syn, v, regions), trip_dist(raw, v, regions), regions)
+
+
+def trip_divergence(a: DataFrame, b: DataFrame, regions: DataFrame) -> DataFrame:
+    """e_trip: mean divergence of two trip_dist over the regions; a region without trips on one side counts ln 2, on both 0."""
     each = jsd(a, b, ["ex", "ey"], ["rx", "ry"])
     sides = a.select("rx", "ry", F.lit(1).alias("a")).distinct().join(b.select("rx", "ry", F.lit(1).alias("b")).distinct(), ["rx", "ry"], "full_outer")
     value = F.when(F.col("a").isNull() | F.col("b").isNull(), F.ln(F.lit(2.0))).otherwise(F.coalesce("jsd", F.lit(0.0)))

@@ -6,7 +6,9 @@ import secrets
 import tempfile
 import time
 import uuid
+from collections.abc import Callable
 from dataclasses import dataclass, replace
+from threading import Lock
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -99,19 +101,35 @@ class Learnt:
     seconds: dict[str, float]
 
 
-def learn(traj: DataFrame, c: Config, cut=None) -> Learnt:
+def counter(traj: DataFrame, cut) -> Callable[[Config, tuple[int, ...] | None, int], DataFrame]:
+    """A function that counts a trajectory table's grams on the kept grids, up to a height, in the way of a configuration.
+
+    Equal counts are taken and written once, however many models are learnt from them, also by several threads.
+    """
+    locks, done = {}, {}
+
+    def counted(c: Config, keep: tuple[int, ...] | None, k: int) -> DataFrame:
+        how = {"hysteresis": c.hysteresis, "downshift": c.downshift, "metric": c.metric}
+        key = (c.hr, keep, k, c.emit, *how.values())
+        with locks.setdefault(key, Lock()):
+            if key not in done:
+                tokens = mapping.segments(mapping.map_trajectories(traj, c.hr, keep, **how), c.hr, c.emit)
+                done[key] = cut(forest.count(tokens, k), 0)
+            return done[key]
+
+    return counted
+
+
+def learn(traj: DataFrame, c: Config, cut=None, counted=None) -> Learnt:
     """The model of a configuration, with the privacy ledger and the seconds of each stage.
 
-    `noisy` still holds true counts, and so do the working files of `cut`: neither is part of a release.
+    `counted`: a counter() of traj that several runs share.  `noisy` still holds true counts, and so do the working
+    files of `cut` and `counted`: none is part of a release.
     """
     spark = traj.sparkSession
     cut = cut or cutter(spark)
+    counted = counted or counter(traj, cut)
     ledger, took = Ledger(c.eps), {}
-    how = {"hysteresis": c.hysteresis, "downshift": c.downshift, "metric": c.metric}
-
-    def counted(keep: tuple[int, ...] | None, k: int) -> DataFrame:
-        tokens = mapping.segments(mapping.map_trajectories(traj, c.hr, keep, **how), c.hr, c.emit)
-        return cut(forest.count(tokens, k), 0)
 
     t = time.perf_counter()
     keep, k = tuple(c.hr.grids), c.k
@@ -119,12 +137,12 @@ def learn(traj: DataFrame, c: Config, cut=None) -> Learnt:
         keep = (int(c.model[5:]),)
     if c.privacy == "none":
         k = 4 if k == "auto" else int(k)
-        counts = counted(keep, k)
+        counts = counted(c, keep, k)
         took["preprocess"] = time.perf_counter() - t
         levels = counts.where("level > 0")
         return Learnt(keep, k, levels.withColumn("value", F.col("weight")), None, ledger, took)
     if c.model == "selected" or k == "auto":
-        roots = forest.root_counts(counted(None, 2))
+        roots = forest.root_counts(counted(c, None, 2))
         took["preprocess"] = time.perf_counter() - t
         t = time.perf_counter()
         ledger.spend("selection", c.budget_s)
@@ -135,7 +153,7 @@ def learn(traj: DataFrame, c: Config, cut=None) -> Learnt:
         took["select"] = time.perf_counter() - t
         t = time.perf_counter()
     k = int(k)
-    counts = counted(keep, k)
+    counts = counted(c, keep, k)
     took["preprocess"] = took.get("preprocess", 0) + time.perf_counter() - t
     t = time.perf_counter()
     eps_r = c.eps - c.budget_s
@@ -154,16 +172,17 @@ def drawn(spark: SparkSession, model: sampler.Model, c: Config, n: int) -> DataF
     return sampler.to_points(sampler.sample(spark, model, n, c.l_max, seed, c.alpha, c.window, c.refine, c.fallback), c.hr)
 
 
-def synthesise(traj: DataFrame, c: Config, n: int) -> tuple[DataFrame, Learnt]:
+def synthesise(traj: DataFrame, c: Config, n: int, counted=None) -> tuple[DataFrame, Learnt]:
     """(uid, tid, pos, x, y of n synthetic trips, the model without any true count).
 
     The working files, which hold true counts, are deleted before the trips are handed out; the released tree stays.
+    The files of a counter handed in are its owner's to delete.
     A tree too large to broadcast is sampled by joins, in the same law.
     """
     spark = traj.sparkSession
     work, release = cutter(spark), cutter(spark)
     try:
-        got = learn(traj, c, work)
+        got = learn(traj, c, work, counted)
         got.tree, got.noisy = release(got.tree, 0), None
     finally:
         work.drop()

@@ -3,7 +3,10 @@
 from __future__ import annotations
 
 import time
-from dataclasses import replace
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
+from dataclasses import dataclass, replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions.grid import Hierarchy
 from ..operators import baseline, forest, mapping, metrics, prune, sampler, select
 from ..sources import fixtures as fx
-from .synthesise import Config, ablations, cutter, drawn, learn, synthesise
+from .synthesise import Config, ablations, counter, cutter, drawn, learn, synthesise
 
 EVENTS = Hierarchy(fx.EVENTS_V1, 6, fx.EVENTS_WORLD)
 WIDE = Hierarchy(fx.EVENTS_V1, 6, fx.WIDE_WORLD)
@@ -20,32 +23,61 @@ EPSILONS = (0.1, 0.3, 0.5, 1.0, 2.0, 4.0, 8.0, 16.0)  # the published ones, and
 TABLE = "run string, metric string, m int, p int, value double"
 
 
-def utility(syn: DataFrame, raw: DataFrame, hr: Hierarchy, run: str, trip_side: int, patterns: tuple[tuple[int, int], ...] = ((4, 1000),)) -> DataFrame:
-    """run, metric, m, p, value: the three utility measures of a synthetic set against the raw one; patterns: (grid, how many)."""
-    width = hr.side(4)
-    d = metrics.e_diameter(syn, raw, width).select(F.lit("e_diameter").alias("metric"), F.lit(0).alias("m"), F.lit(0).alias("p"), F.col("jsd").alias("value"))
-    regions = metrics.start_regions(raw, trip_side)
-    t = metrics.e_trip(syn, raw, trip_side, regions).select(F.lit("e_trip").alias("metric"), F.lit(0).alias("m"), F.lit(0).alias("p"), F.col("e_trip").alias("value"))
-    out = d.unionByName(t)
-    for m, p in patterns:
-        v = hr.side(m)
-        f = metrics.f1(metrics.top_patterns(metrics.crossed_cells(syn, v), p), metrics.top_patterns(metrics.crossed_cells(raw, v), p))
-        out = out.unionByName(f.select(F.lit("f1").alias("metric"), F.lit(m).alias("m"), F.lit(p).alias("p"), F.col("f1").alias("value")))
-    return out.select(F.lit(run).alias("run"), "metric", "m", "p", F.col("value").cast("double").alias("value"))
+@dataclass(frozen=True)
+class Truth:
+    """What synthetic sets are compared with: measures of the raw set, each written once."""
+
+    hr: Hierarchy
+    trip_side: int
+    diameters: DataFrame
+    regions: DataFrame
+    ends: DataFrame
+    patterns: dict[tuple[int, int], DataFrame]  # (grid, how many)
+
+
+def truth(raw: DataFrame, hr: Hierarchy, trip_side: int, cut, patterns: tuple[tuple[int, int], ...] = ((4, 1000),)) -> Truth:
+    regions = cut(metrics.start_regions(raw, trip_side), 0)
+    diameters = cut(metrics.diameter_hist(metrics.diameter(raw), hr.side(4)), 0)
+    tops = {(m, p): cut(metrics.top_patterns(metrics.crossed_cells(raw, hr.side(m)), p), 0) for m, p in patterns}
+    return Truth(hr, trip_side, diameters, regions, cut(metrics.trip_dist(raw, trip_side, regions), 0), tops)
+
+
+def utility(syn: DataFrame, of: Truth, run: str) -> DataFrame:
+    """run, metric, m, p, value: the three utility measures of a synthetic set against the raw one."""
+    rows = [
+        ("e_diameter", 0, 0, metrics.jsd(metrics.diameter_hist(metrics.diameter(syn), of.hr.side(4)), of.diameters, ["bucket"]), "jsd"),
+        ("e_trip", 0, 0, metrics.trip_divergence(metrics.trip_dist(syn, of.trip_side, of.regions), of.ends, of.regions), "e_trip"),
+    ]
+    for (m, p), top in of.patterns.items():
+        rows.append(("f1", m, p, metrics.f1(metrics.top_patterns(metrics.crossed_cells(syn, of.hr.side(m)), p), top), "f1"))
+    parts = [df.select(F.lit(run).alias("run"), F.lit(metric).alias("metric"), F.lit(m).alias("m"), F.lit(p).alias("p"), F.col(value).cast("double").alias("value")) for metric, m, p, df, value in rows]
+    return reduce(DataFrame.unionByName, parts)
+
+
+def side_by_side(jobs: list[Callable[[], DataFrame]], at_once: int = 4) -> DataFrame:
+    """Union of the small tables of independent jobs, some at a time: on tables of the model's size a run is fixed cost of its
+    many stages, which other runs can fill.  In the order of the jobs, so the number at once changes no result."""
+    with ThreadPoolExecutor(at_once) as pool:
+        parts = list(pool.map(lambda job: job(), jobs))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def run_configs(traj: DataFrame, configs: dict[str, Config], hr: Hierarchy, trip_side: int, patterns: tuple[tuple[int, int], ...] = ((4, 1000),), n: int | None = None) -> DataFrame:
     """Utility of each configuration's synthetic set; as many trips as the raw set has (n: another number)."""
     spark = traj.sparkSession
-    cut = cutter(spark)
-    raw = cut(traj, 0)
+    work, cut = cutter(spark), cutter(spark)
+    raw = work(traj, 0)
     n = n or raw.select("uid", "tid").distinct().count()
-    out = None
-    for name, c in configs.items():
-        syn, _ = synthesise(raw, c, n)
-        one = cut(utility(cut(syn, 1), raw, hr, name, trip_side, patterns), 2)
-        out = one if out is None else out.unionByName(one)
-    return out
+    of, counted = truth(raw, hr, trip_side, work, patterns), counter(raw, work)
+
+    def job(name: str, c: Config) -> DataFrame:
+        syn, _ = synthesise(raw, c, n, counted)
+        return cut(utility(work(syn, 1), of, name), 2)
+
+    try:
+        return side_by_side([lambda name=name, c=c: job(name, c) for name, c in configs.items()])
+    finally:
+        work.drop()
 
 
 def repeated(traj: DataFrame, c: Config, hr: Hierarchy, trip_side: int, sets: int = 5, n: int = 50_000, patterns: tuple[tuple[int, int], ...] = ((4, 1000),)) -> DataFrame:
@@ -54,17 +86,25 @@ def repeated(traj: DataFrame, c: Config, hr: Hierarchy, trip_side: int, sets: in
     With fewer than n raw trips all of them are compared with sets of up to five times their number.
     """
     spark = traj.sparkSession
-    cut = cutter(spark)
-    raw, out = cut(traj, 0), None
+    work, cut = cutter(spark), cutter(spark)
+    raw = work(traj, 0)
     trips = raw.select("uid", "tid").distinct()
-    size = min(n, 5 * trips.count())
-    got = learn(raw, c, cut)
+    have = trips.count()
+    size = min(n, 5 * have)
+    got = learn(raw, c, work)
     model = sampler.compile_model(got.tree, hr, got.k)
-    for i in range(sets):
+    whole = truth(raw, hr, trip_side, work, patterns) if have <= n else None
+
+    def job(i: int) -> DataFrame:
+        syn = work(drawn(spark, model, replace(c, seed=(c.seed or 0) + i), size), 1)
         some = trips.orderBy(F.xxhash64("uid", "tid", F.lit(i))).limit(n)
-        syn = cut(drawn(spark, model, replace(c, seed=(c.seed or 0) + i), size), i)
-        one = cut(utility(syn, raw.join(some, ["uid", "tid"], "left_semi"), hr, f"set{i}", trip_side, patterns), i)
-        out = one if out is None else out.unionByName(one)
+        of = whole or truth(work(raw.join(some, ["uid", "tid"], "left_semi"), 0), hr, trip_side, work, patterns)
+        return cut(utility(syn, of, f"set{i}"), 2)
+
+    try:
+        out = side_by_side([lambda i=i: job(i) for i in range(sets)])
+    finally:
+        work.drop()
     return out.groupBy("metric", "m", "p").agg(F.avg("value").alias("mean"), F.stddev_samp("value").alias("std"))
 
 
@@ -116,17 +156,25 @@ def w4_utility(spark: SparkSession, sf_dir: str) -> DataFrame:
     cut = cutter(spark)
     raw = cut(fx.traj_events(spark, sf_dir), 0)
     patterns = tuple((m, 1000) for m in (6, 5, 4, 3, 2))
-    ours = run_configs(raw, {"engine": Config(EVENTS, seed=0, eps=16.0, l_max=32)}, EVENTS, 4 * EVENTS.v1, patterns)
-    out = ours
-    for m in (5, 4, 3):
+    of = truth(raw, EVENTS, 4 * EVENTS.v1, cut, patterns)
+
+    def engine() -> DataFrame:
+        n = raw.select("uid", "tid").distinct().count()
+        syn, _ = synthesise(raw, Config(EVENTS, seed=0, eps=16.0, l_max=32), n)
+        return cut(utility(cut(syn, 1), of, "engine"), 2)
+
+    def grid(m: int) -> DataFrame:
         tree = baseline.sanitise(raw, EVENTS, m, l_max=20, k=3, eps=16.0, cut=cut)
         if tree is None:
-            out = out.unionByName(spark.createDataFrame([(f"baseline/{m}", "not_run", m, 0, 1.0)], TABLE))
-            continue
+            return spark.createDataFrame([(f"baseline/{m}", "not_run", m, 0, 1.0)], TABLE)
         syn = cut(baseline.expand(cut(baseline.reconstruct(tree, 20, 3, cut=cut), 9), EVENTS, m), 10)
-        theirs = cut(utility(syn, raw, EVENTS, f"baseline/{m}", 4 * EVENTS.v1, patterns), 11)
-        rise = gain(ours, theirs).select(F.lit(f"gain/{m}").alias("run"), "metric", "m", "p", F.col("gain").alias("value"))
-        out = out.unionByName(theirs).unionByName(rise)
+        return cut(utility(syn, of, f"baseline/{m}"), 11)
+
+    out = cut(side_by_side([engine, *(lambda m=m: grid(m) for m in (5, 4, 3))]), 12)
+    ours = out.where("run = 'engine'")
+    for m in (5, 4, 3):
+        rise = gain(ours, out.where(F.col("run") == f"baseline/{m}")).select(F.lit(f"gain/{m}").alias("run"), "metric", "m", "p", F.col("gain").alias("value"))
+        out = out.unionByName(rise)
     return out
 
 
@@ -177,23 +225,31 @@ def w8_direction_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     One model is learnt for each privacy setting, from all trips; of the short-trip table only synthetic trips of
     more than 15 points are compared, and raw ones alike.
     """
-    cut = cutter(spark)
-    out = None
+    work, cut = cutter(spark), cutter(spark)
+    jobs = []
     for name, traj, c, side, least in (
         ("events", fx.traj_events(spark, sf_dir), Config(EVENTS, seed=0, l_max=32), 4 * EVENTS.v1, 15),
         ("orders", fx.traj_orders(spark, sf_dir), Config(ORDERS, seed=0, l_max=105), 20 * ORDERS.v1, 0),
     ):
-        raw = cut(traj, 0)
+        raw = work(traj, 0)
         n = raw.select("uid", "tid").distinct().count()
-        seen = longer(raw, least)
-        for label, one in (("np", replace(c, privacy="none", model="full", k=3)), ("0.5", replace(c, eps=0.5)), ("0.1", replace(c, eps=0.1))):
-            got = learn(raw, one, cut)
-            model = sampler.compile_model(got.tree, c.hr, got.k)
+        of = truth(longer(raw, least), c.hr, side, work)
+
+        def job(label: str, one: Config, name=name, raw=raw, n=n, of=of, least=least, counted=counter(raw, work)) -> DataFrame:
+            got = learn(raw, one, work, counted)
+            model = sampler.compile_model(got.tree, one.hr, got.k)
+            parts = []
             for w in (0, 4, 8, 16, 24, 32):
-                syn = longer(cut(drawn(spark, model, replace(one, window=w), n), w), least)
-                part = cut(utility(syn, seen, c.hr, f"{name}/{label}/{w}", side), w)
-                out = part if out is None else out.unionByName(part)
-    return out
+                syn = longer(work(drawn(spark, model, replace(one, window=w), n), 1), least)
+                parts.append(cut(utility(syn, of, f"{name}/{label}/{w}"), 2))
+            return reduce(DataFrame.unionByName, parts)
+
+        for label, one in (("np", replace(c, privacy="none", model="full", k=3)), ("0.5", replace(c, eps=0.5)), ("0.1", replace(c, eps=0.1))):
+            jobs.append(lambda job=job, label=label, one=one: job(label, one))
+    try:
+        return side_by_side(jobs, 6)
+    finally:
+        work.drop()
 
 
 def longer(traj: DataFrame, least: int) -> DataFrame:
